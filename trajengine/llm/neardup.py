@@ -6,12 +6,14 @@ hash. Registers that are empty borrow from another for banding only. Bands of fi
 propose candidates: at a similarity of 0.8 a pair shares none of the 32 bands once in 300,000 times.
 
 1. Rows with equal sets form a class, found by a digest; its smallest id stands for it.
-2. In each band's group, every class is paired with the smallest id there. Pairs whose sizes and register
-   bits leave no room for the threshold go at once; the others are estimated by their registers, corrected for chance collisions, and those that may reach the threshold
-   are confirmed on full sets. The confirmed links give components.
-3. Where a group still holds several components, the classes outside its largest component
-   are paired with the classes of other components there. So no candidate of a band is dropped, and
-   a group whose members are linked already costs no more pairs.
+2. In each band's group, every class is paired with the class that meets most others in all groups, so that a text
+   that many edited copies come from is what they are compared with. Pairs are estimated by their registers,
+   corrected for chance collisions, and those that may reach the threshold are confirmed on full sets. The
+   confirmed links give components.
+3. Where a group still holds several components, the classes outside its largest component are paired with the
+   classes of other components there. A parity sketch, whose test is never wrong about a pair that reaches the
+   threshold, rejects most of these in the join. So no candidate of a band is dropped, and a group whose members
+   are linked already costs no more pairs.
 
 Nothing is collected: groups are aggregated, pairs of one id are dealt out in chunks, and components
 come from alternating star contractions over tables in the shared folder.
@@ -33,7 +35,7 @@ from trajengine.llm.common import LOWER_ASCII, mix64, release, settle, squeezed,
 BANDS, ROWS = 32, 5
 REGISTERS = BANDS * ROWS
 MANTISSA_BITS = 10
-SIGN_WORDS = 2
+PARITY_WORDS = 16
 #: Registers of unequal minima agree by chance about this often, times 2 ** -MANTISSA_BITS (a published constant).
 CHANCE = 0.169919487159739
 EMPTY = np.uint16(0xFFFF)
@@ -100,25 +102,21 @@ def band_keys(regs: np.ndarray) -> list[int]:
     return mix64(key).view(np.int64).tolist()
 
 
-def sign_bits(regs: np.ndarray) -> tuple[int, int]:
-    """One bit of each of 128 registers, as two 64-bit integers."""
-    bits = (densified(regs)[: 64 * SIGN_WORDS] & np.uint16(1)).astype(np.uint8)
-    words = np.packbits(bits).view(">u8").astype(np.uint64).view(np.int64)
-    return int(words[0]), int(words[1])
+def parity_bits(hashes: np.ndarray) -> list[int]:
+    """1024 bits, each the parity of the hashes that fall on it, as 16 integers of 64 bits."""
+    odd = np.bincount((hashes & np.uint64(64 * PARITY_WORDS - 1)).astype(np.intp), minlength=64 * PARITY_WORDS) & 1
+    return np.packbits(odd.astype(np.uint8)).view(">u8").astype(np.uint64).view(np.int64).tolist()
 
 
 def may_be_near(x: str, y: str, percent: int):
-    """Column: whether sizes and bits of two rows, structs x and y, leave room for the threshold.
+    """Column: whether sizes and parity bits of two rows, structs x and y, allow the threshold.
 
-    Registers of unequal minima share their bit half of the time; six standard errors are allowed, of as many free
-    registers as the smaller set can fill.
+    Two parity sketches differ in no more bits than their sets do in elements, and sets that reach a similarity p differ in
+    at most (1 - p) / (1 + p) of the sum of their sizes. So this test never rejects a pair that reaches it.
     """
     n, m = F.col(f"{x}.n"), F.col(f"{y}.n")
-    apart = F.bit_count(F.col(f"{x}.s0").bitwiseXOR(F.col(f"{y}.s0"))) + F.bit_count(F.col(f"{x}.s1").bitwiseXOR(F.col(f"{y}.s1")))
-    p = (1 - percent / 100) / 2
-    free = 0.6 * F.least(F.lit(213), F.least(n, m))
-    room = 64 * SIGN_WORDS * (p + 6 * F.sqrt(p * (1 - p) / free))
-    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (apart <= room)
+    apart = sum((F.bit_count(F.col(f"{x}.o{i}").bitwiseXOR(F.col(f"{y}.o{i}"))) for i in range(1, PARITY_WORDS)), F.bit_count(F.col(f"{x}.o0").bitwiseXOR(F.col(f"{y}.o0"))))
+    return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & ((100 + percent) * apart <= (100 - percent) * (n + m))
 
 
 def estimate(a: np.ndarray, b: np.ndarray) -> tuple[float, int]:
@@ -145,7 +143,7 @@ def linked(a: np.ndarray, b: np.ndarray, percent: int) -> bool:
 
 
 def sketches(docs: DataFrame, width: int) -> DataFrame:
-    """(doc_id, n_shingles, digest, sketch, bands, s0, s1) of each row of (doc_id, text)."""
+    """(doc_id, n_shingles, digest, sketch, bands, parity) of each row of (doc_id, text)."""
 
     def run(batches):
         for b in batches:
@@ -154,14 +152,14 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
                 s = shingle_set((text or "").encode(), width)
                 if len(s):
                     regs = registers(s)
-                    rows.append((len(s), xxhash.xxh3_128_digest(s.tobytes()), regs.tobytes(), band_keys(regs), *sign_bits(regs)))
+                    rows.append((len(s), xxhash.xxh3_128_digest(s.tobytes()), regs.tobytes(), band_keys(regs), parity_bits(s)))
                 else:
-                    rows.append((0, None, None, None, None, None))
-            columns = list(zip(*rows, strict=True)) if rows else [()] * 6
-            kinds = [pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.int64(), pa.int64()]
-            yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], ["doc_id", "n_shingles", "digest", "sketch", "bands", "s0", "s1"])
+                    rows.append((0, None, None, None, None))
+            columns = list(zip(*rows, strict=True)) if rows else [()] * 5
+            kinds = [pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64())]
+            yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], ["doc_id", "n_shingles", "digest", "sketch", "bands", "parity"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, sketch binary, bands array<long>, s0 long, s1 long")
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, sketch binary, bands array<long>, parity array<long>")
 
 
 def confirm(pairs: DataFrame, bodies: DataFrame, width: int, percent: int) -> DataFrame:
@@ -227,24 +225,26 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     made = settle(sketches(docs, width), "sketches")
     named = made.where("doc_id is not null and digest is not null")
     classes = named.groupBy("digest").agg(F.min("doc_id").alias("head"))
-    one = F.struct("doc_id", F.col("n_shingles").alias("n"), "s0", "s1").alias("one")
-    heads = named.join(classes.select("digest", "head"), "digest").where("doc_id = head").select("doc_id", "bands", one).dropDuplicates(["doc_id"])
-    rows = heads.select("one", F.explode("bands").alias("band"))
-    groups = rows.groupBy("band").agg(F.min("one").alias("least"), F.count(F.lit(1)).alias("n")).where("n > 1").select("band", "least")
-    shared = settle(rows.join(groups, "band").select("band", "one", "least", F.col("one.doc_id").alias("doc_id")), "bands")
+    heads = named.join(classes.select("digest", "head"), "digest").where("doc_id = head").select("doc_id", "bands").dropDuplicates(["doc_id"])
+    rows = heads.select("doc_id", F.explode("bands").alias("band"))
+    groups = rows.groupBy("band").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
+    shared = settle(rows.join(groups, "band"), "bands")  # (band, doc_id, size)
+    fame = shared.groupBy("doc_id").agg(F.sum("size").alias("fame"))
+    centres = shared.join(fame, "doc_id").groupBy("band").agg(F.max_by("doc_id", F.struct("fame", -F.col("doc_id"))).alias("a"))
     wanted = shared.select("doc_id").distinct()
     bodies = settle(squeezed(docs).join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").join(named.select("doc_id", "sketch").join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "doc_id"), "bodies")
-    stars = settle(shared.where("doc_id <> least.doc_id").where(may_be_near("one", "least", percent)).select(F.col("least.doc_id").alias("a"), F.col("doc_id").alias("b")).distinct(), "pairs")
-    links = settle(confirm(stars, bodies, width, percent), "links")
+    stars = settle(shared.join(centres, "band").where("doc_id <> a").select(F.least("a", "doc_id").alias("p"), F.greatest("a", "doc_id").alias("q"), "a", F.col("doc_id").alias("b")).dropDuplicates(["p", "q"]), "pairs")
+    links = settle(confirm(stars.select("a", "b"), bodies, width, percent), "links")
     joined = components(links)
-    placed = shared.select("band", "doc_id", "one").join(joined.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "one", F.coalesce("component", "doc_id").alias("part"))
+    placed = shared.select("band", "doc_id").join(joined.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("part"))
     mixed = placed.groupBy("band", "part").agg(F.count(F.lit(1)).alias("n")).groupBy("band").agg(F.count(F.lit(1)).alias("parts"), F.max_by("part", F.struct("n", "part")).alias("main")).where("parts > 1")
-    open_rows = settle(placed.join(mixed.select("band", "main"), "band"), "open")
+    one = F.struct("doc_id", F.col("n_shingles").alias("n"), *(F.get("parity", F.lit(i)).alias(f"o{i}") for i in range(PARITY_WORDS))).alias("one")
+    open_rows = settle(placed.join(mixed.select("band", "main"), "band").join(named.select("doc_id", one).dropDuplicates(["doc_id"]), "doc_id"), "open")
     left = open_rows.where("part <> main").select("band", F.col("one").alias("x"), F.col("part").alias("px"))
     right = open_rows.select("band", F.col("one").alias("y"), F.col("part").alias("py"))
     near = (left["band"] == right["band"]) & (F.col("px") != F.col("py")) & may_be_near("x", "y", percent)
     more = left.join(right, near).select(F.least("x.doc_id", "y.doc_id").alias("a"), F.greatest("x.doc_id", "y.doc_id").alias("b")).distinct()
-    more = settle(more.join(stars, ["a", "b"], "left_anti"), "pairs")
+    more = settle(more.join(stars.select(F.col("p").alias("a"), F.col("q").alias("b")), ["a", "b"], "left_anti"), "pairs")
     if more.limit(1).count():
         links = settle(links.unionByName(confirm(more, bodies, width, percent)), "links")
         joined = components(links)
