@@ -138,7 +138,10 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None, id_c
     def encode(batches):
         if path not in _OPEN:
             _OPEN[path] = Counter(path)
+        seen: set[bytes] = set()  # rows that repeat an id meet in one task
         for b in batches:
+            fresh = [not (d in seen or seen.add(d)) for d in b.column("digest").to_pylist()]
+            b = b.filter(pa.array(fresh, pa.bool_()))
             n = _OPEN[path].counts(texts_of(b.column("text")))
             yield pa.RecordBatch.from_arrays([b.column("digest"), pa.array([version] * len(n), pa.binary()), pa.array(n, pa.int64())], ["digest", "tokenizer", "n_tokens"])
 
