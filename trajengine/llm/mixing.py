@@ -4,7 +4,8 @@ A naive Bayes classifier learned from the labels table gives each document a pos
 `toxic`, `good` and `poor`. Rates r >= 0 of the documents are then fitted so that the expected tokens
 of each domain, sum r * n * p, match the targets: projected-gradient least squares, in which each step
 is one aggregation of a few sums over a narrow table, and the next rates are max(0, r - p . g).
-The step g is the residual scaled by the domains' Gram matrix, so a handful of steps suffice.
+The step g is the residual scaled by the domains' Gram matrix over the documents whose rate is not 0, so a handful of
+steps suffice.
 
 Terms are the first letters of the distinct words, hashed to buckets, and binned shares of capitals, symbols
 and distinct words. The classifier learns from a bounded sample of labelled rows (`bound`); its
@@ -135,19 +136,24 @@ def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | Non
     n = F.col("n_tokens").cast("double")
     p = [F.col(f"p_{d}") for d in DOMAINS]
     size = len(DOMAINS)
-    gram = members.agg(*(F.coalesce(F.sum(n * p[i] * p[j]), F.lit(0.0)).alias(f"g{i}{j}") for i in range(size) for j in range(i, size)), F.coalesce(F.sum(n), F.lit(0.0)).alias("all")).first()
-    matrix = [[gram[f"g{min(i, j)}{max(i, j)}"] for j in range(size)] for i in range(size)]
-    whole = budget if budget is not None else gram["all"]
-    if not gram["all"]:
+    places = [(i, j) for i in range(size) for j in range(i, size)]
+    total = members.agg(F.coalesce(F.sum(n), F.lit(0.0)).alias("all")).first()["all"]
+    whole = budget if budget is not None else total
+    if not total:
         return []
     share = sum(targets.values())
     wanted = [whole * targets.get(d, 0.0) / share for d in DOMAINS]
     steps: list[list[float]] = []
     for _ in range(rounds):
-        got = members.agg(*(F.sum(rate_column(steps) * n * p[k]).alias(f"t{k}") for k in range(size))).first()
-        left = [got[k] - wanted[k] for k in range(size)]
+        rate = rate_column(steps)
+        # Documents whose rate has reached 0 can't give way any more; the step is scaled to the others.
+        free = F.when(F.col("__rate") > 0, n).otherwise(F.lit(0.0))
+        now = members.withColumn("__rate", rate)
+        got = now.agg(*(F.sum(F.col("__rate") * n * p[k]).alias(f"t{k}") for k in range(size)), *(F.sum(free * p[i] * p[j]).alias(f"g{i}{j}") for i, j in places)).first()
+        left = [got[f"t{k}"] - wanted[k] for k in range(size)]
         if max(map(abs, left)) <= tolerance * whole:
             break
+        matrix = [[got[f"g{min(i, j)}{max(i, j)}"] for j in range(size)] for i in range(size)]
         steps.append(_solve(matrix, left))
     return steps
 

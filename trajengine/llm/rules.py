@@ -165,7 +165,7 @@ def cover(grow: list[Cell], prune: list[Cell], width: int, precision: float, mos
         rule = max((rule[:i] for i in range(1, len(rule) + 1)), key=lambda r: (_worth(r, prune), -len(r)))
         for cells in (prune, grow):
             keep, drop = _sums([c for c in cells if _covers(rule, c[0])])
-            if drop < 3 or (drop + 1) / (keep + drop + 2) < precision:
+            if drop < 2 or drop < precision * (keep + drop):
                 return rules
         rules.append(rule)
         grow, prune = ([c for c in cells if not _covers(rule, c[0])] for cells in (grow, prune))
