@@ -43,7 +43,7 @@ def test_stages(spark, sf):
     assert hidden
 
     four = stage["mixing"](spark, three, sf).cache()
-    rates = mixing.document_rates(three, labels, corpus_pipeline.TARGETS)
+    rates = mixing.document_rates(three, labels, corpus_pipeline.TARGETS, budget=corpus_pipeline.BUDGET, most=corpus_pipeline.MOST)
     copies = {r.doc_id: r.rate for r in rates.collect()}
     got = ids(four)
     assert four.columns == docs.columns and all(int(copies[i]) <= got.count(i) <= int(copies[i]) + 1 for i in copies)

@@ -57,18 +57,21 @@ class SoftDomains:
     def __init__(self, weights: dict[str, list[float]], priors: dict[str, float]):
         self.weights, self.priors = weights, priors
 
-    def posteriors(self, terms: Column) -> list[Column]:
-        """One column for each domain; they sum to 1."""
-        table = F.array(*(F.from_json(F.lit(json.dumps([round(x, 4) for x in self.weights[d]])), "array<double>") for d in DOMAINS))
-        zero = F.array(*(F.lit(self.priors[d]) for d in DOMAINS))
-        flat = F.flatten(table)
+    def posteriors(self, made: DataFrame) -> DataFrame:
+        """made without its terms, with one column for each domain; they sum to 1."""
+        literal = lambda values, kind: F.from_json(F.lit(json.dumps(values)), f"array<{kind}>")
+        flat = literal([round(x, 4) for d in DOMAINS for x in self.weights[d]], "double")
+        known = F.filter("terms", lambda t: F.get(literal(self.used(), "boolean"), t))
         step = lambda a, t: F.array(*(a[k] + F.get(flat, t + k * BUCKETS) for k in range(len(DOMAINS))))
-        logs = F.aggregate(F.filter(terms, lambda t: F.get(F.from_json(F.lit(json.dumps(self.used())), "array<boolean>"), t)), zero, step)
-        top = F.array_max(logs)
-        each = F.transform(logs, lambda x: F.exp(F.greatest(x - top, F.lit(-60.0))))
-        whole = F.aggregate(each, F.lit(0.0), lambda a, x: a + x)
-        out = F.transform(each, lambda x: x / whole)
-        return [out[k].alias(f"p_{d}") for k, d in enumerate(DOMAINS)]
+        start = F.array(*(F.lit(self.priors[d]) for d in DOMAINS))
+        others = [c for c in made.columns if c != "terms"]
+        # Each stage is used more than once by the next, so none is computed again.
+        logs = made.select(*others, F.aggregate(known, start, step).alias("__l"))
+        logs = logs.select(*others, *(F.get("__l", F.lit(k)).alias(f"__l{k}") for k in range(len(DOMAINS))))
+        top = F.greatest(*(f"__l{k}" for k in range(len(DOMAINS))))
+        each = logs.select(*others, *(F.exp(F.greatest(F.col(f"__l{k}") - top, F.lit(-60.0))).alias(f"__e{k}") for k in range(len(DOMAINS))))
+        whole = sum((F.col(f"__e{k}") for k in range(1, len(DOMAINS))), F.col("__e0"))
+        return each.select(*others, *((F.col(f"__e{k}") / whole).alias(f"p_{d}") for k, d in enumerate(DOMAINS)))
 
     def used(self) -> list[bool]:
         return [any(self.weights[d][b] for d in DOMAINS) for b in range(BUCKETS)]
@@ -120,34 +123,37 @@ def _solve(matrix: list[list[float]], right: list[float]) -> list[float]:
     return [rows[i][n] / rows[i][i] for i in range(n)]
 
 
-def rate_column(steps: list[list[float]]) -> Column:
-    """The rate after these steps, from 1: each subtracts p . g and cuts at 0."""
+def rate_column(steps: list[list[float]], most: float | None = None) -> Column:
+    """The rate after these steps, from 1: each subtracts p . g and cuts at 0, and at `most` if given."""
     rate = F.lit(1.0)
     for g in steps:
         rate = F.greatest(F.lit(0.0), rate - sum((F.col(f"p_{d}") * F.lit(x) for d, x in zip(DOMAINS, g, strict=True)), F.lit(0.0)))
+        if most is not None:
+            rate = F.least(F.lit(float(most)), rate)
     return rate
 
 
-def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | None = None, rounds: int = 12, tolerance: float = 1e-4) -> list[list[float]]:
+def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | None = None, rounds: int = 12, tolerance: float = 1e-4, most: float | None = None) -> list[list[float]]:
     """Steps of projected-gradient least squares over (n_tokens, p_*).
 
-    targets are shares of `budget` tokens (default: all tokens there are).
+    targets are shares of `budget` times all tokens there are (default 1). most bounds the rates, so that no document is
+    repeated without end for a domain that hardly occurs.
     """
     n = F.col("n_tokens").cast("double")
     p = [F.col(f"p_{d}") for d in DOMAINS]
     size = len(DOMAINS)
     places = [(i, j) for i in range(size) for j in range(i, size)]
     total = members.agg(F.coalesce(F.sum(n), F.lit(0.0)).alias("all")).first()["all"]
-    whole = budget if budget is not None else total
+    whole = total * (budget or 1.0)
     if not total:
         return []
     share = sum(targets.values())
     wanted = [whole * targets.get(d, 0.0) / share for d in DOMAINS]
     steps: list[list[float]] = []
     for _ in range(rounds):
-        rate = rate_column(steps)
-        # Documents whose rate has reached 0 can't give way any more; the step is scaled to the others.
-        free = F.when(F.col("__rate") > 0, n).otherwise(F.lit(0.0))
+        rate = rate_column(steps, most)
+        # Documents whose rate is at a bound don't give way any more; the step is scaled to the others.
+        free = F.when((F.col("__rate") > 0) & (F.col("__rate") < (most or float("inf"))), n).otherwise(F.lit(0.0))
         now = members.withColumn("__rate", rate)
         got = now.agg(*(F.sum(F.col("__rate") * n * p[k]).alias(f"t{k}") for k in range(size)), *(F.sum(free * p[i] * p[j]).alias(f"g{i}{j}") for i, j in places)).first()
         left = [got[f"t{k}"] - wanted[k] for k in range(size)]
@@ -160,18 +166,17 @@ def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | Non
 
 def memberships(docs: DataFrame, model: SoftDomains, text_col: str = "text") -> DataFrame:
     """docs without text_col, with n_tokens and a posterior p_<domain> for each domain."""
-    made = with_terms(docs, text_col)
-    return made.select(*(c for c in made.columns if c != "terms"), *model.posteriors(F.col("terms")))
+    return model.posteriors(with_terms(docs, text_col))
 
 
-def document_rates(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, labelled: DataFrame | None = None, budget: float | None = None) -> DataFrame:
+def document_rates(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, labelled: DataFrame | None = None, budget: float | None = None, most: float | None = None) -> DataFrame:
     """(doc_id, n_tokens, p_*, rate) for each row of (doc_id, text).
 
     labelled: where the labels' texts are, if not in docs.
     """
     model = learn(docs if labelled is None else labelled, labels)
     members = settle(memberships(docs.select("doc_id", "text"), model), "members")
-    return members.withColumn("rate", rate_column(fit_rates(members, targets or TARGETS, budget)))
+    return members.withColumn("rate", rate_column(fit_rates(members, targets or TARGETS, budget, most=most), most))
 
 
 def apply_rates(docs: DataFrame, rates: DataFrame, salt: int = 7) -> DataFrame:

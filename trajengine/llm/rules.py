@@ -149,6 +149,14 @@ def _grow(cells: list[Cell], width: int, most: int) -> list[tuple[int, bool, int
     return rule
 
 
+def _tightest(rule: list[tuple[int, bool, int]]) -> list[tuple[int, bool, int]]:
+    """Of conditions on the same side of a feature, the one that implies the others."""
+    best: dict[tuple[int, bool], int] = {}
+    for f, above, b in rule:
+        best[f, above] = b if (f, above) not in best else (max if above else min)(best[f, above], b)
+    return [(f, above, b) for (f, above), b in best.items()]
+
+
 def _worth(rule, cells: list[Cell]) -> float:
     keep, drop = _sums([c for c in cells if _covers(rule, c[0])])
     return (drop - keep) / max(drop + keep, 1)
@@ -163,6 +171,7 @@ def cover(grow: list[Cell], prune: list[Cell], width: int, precision: float, mos
             break
         # The shortest beginning of the rule that is worth most on the rows apart.
         rule = max((rule[:i] for i in range(1, len(rule) + 1)), key=lambda r: (_worth(r, prune), -len(r)))
+        rule = _tightest(rule)
         for cells in (prune, grow):
             keep, drop = _sums([c for c in cells if _covers(rule, c[0])])
             if drop < 2 or drop < precision * (keep + drop):
