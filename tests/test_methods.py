@@ -112,7 +112,7 @@ def test_naive_recursion_gives_the_same_leaves(spark, sf):
 
 
 def test_conjunction_over_pieces(spark, tmp_path):
-    table = write_layout(spark, units_of(spark, {1: [(0, 0, 0), (100, 10, 0)]}), "tiling", 2, f"file://{tmp_path}/t", capacity=1, max_depth=1)
+    table = write_layout(spark, units_of(spark, {1: [(0, 0, 0), (100, 10, 0)]}), "tiling", 8, f"file://{tmp_path}/t", capacity=1, max_depth=1)
     corner, period = [(0, -1), (2, -1), (2, 1), (0, 1)], (80 * S, 100 * S)
     assert ids(range_query(table, geom=corner, period=period)) == [1]
     assert ids(range_query(table, geom=corner, period=period, semantics="piece")) == []

@@ -47,7 +47,10 @@ def range_query(table: TripTable, geom: list | None = None, period: tuple[int, i
         if semantics == "trip":
             test = test & G.trip_meets({"t": period})
         else:
-            piece = rows.groupBy("part_id", "trip_id").agg(F.bool_or(test).alias("in_space"), F.min("t0").alias("a"), F.max("t1").alias("b"))
+            at = lambda c, u: F.col(f"{c}0") + F.col(u) * (F.col(f"{c}1") - F.col(f"{c}0"))
+            others = [c for c in rows.columns if c not in {f"{a}{e}" for a in "xyt" for e in (0, 1)}]
+            own = rows.select(*others, *(at(c, "u0").alias(f"{c}0") for c in "xyt"), *(at(c, "u1").alias(f"{c}1") for c in "xyt"))
+            piece = own.groupBy("part_id", "trip_id").agg(F.bool_or(test).alias("in_space"), F.min("t0").alias("a"), F.max("t1").alias("b"))
             return piece.where(F.col("in_space") & (F.col("a") <= period[1]) & (F.col("b") >= period[0])).select("trip_id").distinct()
     return rows.where(test).select("trip_id").distinct()
 

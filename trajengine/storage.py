@@ -10,6 +10,7 @@ import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from trajengine import carriers
 from trajengine.catalog import Partition, TableEntry
@@ -96,6 +97,8 @@ def write_layout(spark: SparkSession, units: DataFrame, method: str, m: int, pat
     placed.write.mode("overwrite").partitionBy("part_id").parquet(path)
     entry = TableEntry(name, "trip_id", method, "cut" if method in CUTS else "whole", path, local_index)
     table = TripTable(spark, entry)
+    fields = [f for f in placed.schema.fields if f.name != "part_id"]
+    table._schema = T.StructType([*fields, T.StructField("part_id", T.IntegerType())])
     entry.partitions = survey_partitions(table.rows())
     entry.build_seconds = time.time() - began
     return table
