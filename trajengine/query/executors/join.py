@@ -53,7 +53,9 @@ def port_visits(table: TripTable, ports: DataFrame, period: tuple[int, int], shi
     clipped = met.withColumn("__a", u_in).withColumn("__b", u_out).where("__a <= __b")
     at = lambda a, u: F.col(f"{a}0") + F.col(u) * (F.col(f"{a}1") - F.col(f"{a}0"))
     moved = clipped.select("region_id", "trip_id", "ring", at("x", "__a").alias("x0"), at("y", "__a").alias("y0"), at("x", "__b").alias("x1"), at("y", "__b").alias("y1"))
-    return moved.where(G.unit_meets_ring(F.col("ring"))).groupBy("region_id").agg(F.countDistinct(ship).alias("n_ships"))
+    # An aggregate, not a filter: a filter would be pushed below with the clipping repeated in each of its terms.
+    hits = moved.groupBy("region_id", "trip_id").agg(F.bool_or(G.unit_meets_ring(F.col("ring"))).alias("hit")).where("hit")
+    return hits.groupBy("region_id").agg(F.countDistinct(ship).alias("n_ships"))
 
 
 def trips_in_periods(table: TripTable, periods: DataFrame) -> DataFrame:
@@ -67,8 +69,6 @@ def trip_trip_join(units: DataFrame, distance: float, cell: float, bucket: int)
 
     Units are dealt to cells of space and time, grown by the distance on one side, and meet by equality of cells.
     """
-    from trajengine.temporal.ops import SECOND  # noqa: F401
-
     span = lambda p, q, w, grow: F.explode(F.sequence(F.floor((F.least(p, q) - grow) / w), F.floor((F.greatest(p, q) + grow) / w)))
     real = units.where("t1 > t0").select("trip_id", "t0", "x0", "y0", "t1", "x1", "y1")
 
