@@ -4,8 +4,7 @@ A naive Bayes classifier learned from the labels table gives each document a pos
 `toxic`, `good` and `poor`. Rates r >= 0 of the documents are then fitted so that the expected tokens
 of each domain, sum r * n * p, match the targets: projected-gradient least squares, in which each step
 is one aggregation of a few sums over a narrow table, and the next rates are max(0, r - p . g).
-The step g is the residual scaled by the domains' Gram matrix over the documents whose rate is not 0, so a handful of
-steps suffice.
+The step g is the residual scaled by the domains' Gram matrix.
 
 Terms are the first letters of the distinct words, hashed to buckets, and binned shares of capitals, symbols
 and distinct words. The classifier learns from a bounded sample of labelled rows (`bound`); its
@@ -141,26 +140,29 @@ def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | Non
     """
     n = F.col("n_tokens").cast("double")
     p = [F.col(f"p_{d}") for d in DOMAINS]
-    size = len(DOMAINS)
-    places = [(i, j) for i in range(size) for j in range(i, size)]
-    total = members.agg(F.coalesce(F.sum(n), F.lit(0.0)).alias("all")).first()["all"]
+    # Domains without a target are not fitted.
+    fitted = [k for k, d in enumerate(DOMAINS) if d in targets]
+    places = [(i, j) for i in fitted for j in fitted if i <= j]
+    sums = members.agg(F.coalesce(F.sum(n), F.lit(0.0)).alias("all"), *(F.sum(n * p[i] * p[j]).alias(f"g{i}{j}") for i, j in places)).first()
+    total = sums["all"]
     whole = total * (budget or 1.0)
     if not total:
         return []
     share = sum(targets.values())
-    wanted = [whole * targets.get(d, 0.0) / share for d in DOMAINS]
+    wanted = {k: whole * targets[DOMAINS[k]] / share for k in fitted}
+    # The Gram matrix of all documents bounds the curvature, so no step overshoots.
+    matrix = [[sums[f"g{min(i, j)}{max(i, j)}"] for j in fitted] for i in fitted]
     steps: list[list[float]] = []
     for _ in range(rounds):
-        rate = rate_column(steps, most)
-        # Documents whose rate is at a bound don't give way any more; the step is scaled to the others.
-        free = F.when((F.col("__rate") > 0) & (F.col("__rate") < (most or float("inf"))), n).otherwise(F.lit(0.0))
-        now = members.withColumn("__rate", rate)
-        got = now.agg(*(F.sum(F.col("__rate") * n * p[k]).alias(f"t{k}") for k in range(size)), *(F.sum(free * p[i] * p[j]).alias(f"g{i}{j}") for i, j in places)).first()
-        left = [got[f"t{k}"] - wanted[k] for k in range(size)]
+        now = members.withColumn("__rate", rate_column(steps, most))
+        got = now.agg(*(F.sum(F.col("__rate") * n * p[k]).alias(f"t{k}") for k in fitted)).first()
+        left = [got[f"t{k}"] - wanted[k] for k in fitted]
         if max(map(abs, left)) <= tolerance * whole:
             break
-        matrix = [[got[f"g{min(i, j)}{max(i, j)}"] for j in range(size)] for i in range(size)]
-        steps.append(_solve(matrix, left))
+        step = [0.0] * len(DOMAINS)
+        for k, x in zip(fitted, _solve(matrix, left), strict=True):
+            step[k] = x
+        steps.append(step)
     return steps
 
 
@@ -169,13 +171,22 @@ def memberships(docs: DataFrame, model: SoftDomains, text_col: str = "text") ->
     return model.posteriors(with_terms(docs, text_col))
 
 
-def document_rates(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, labelled: DataFrame | None = None, budget: float | None = None, most: float | None = None) -> DataFrame:
+def document_rates(docs: DataFrame, labels: DataFrame, targets: dict[str, float] | None = None, labelled: DataFrame | None = None, budget: float | None = None, most: float | None = None, poor_factor: float | None = None) -> DataFrame:
     """(doc_id, n_tokens, p_*, rate) for each row of (doc_id, text).
 
+    poor_factor sets targets from what there is: that part of the expected share of `poor`, and the rest of it to `good`.
+
     labelled: where the labels' texts are, if not in docs.
     """
     model = learn(docs if labelled is None else labelled, labels)
     members = settle(memberships(docs.select("doc_id", "text"), model), "members")
+    if poor_factor is not None:
+        n = F.col("n_tokens").cast("double")
+        now = members.agg(F.sum(n * F.col("p_good")).alias("good"), F.sum(n * F.col("p_poor")).alias("poor")).first()
+        if now["good"] is not None:
+            targets = {"good": now["good"] + (1 - poor_factor) * now["poor"], "poor": poor_factor * now["poor"]}
+            # Shares of the two domains only; toxic tokens are not fitted.
+            budget = (budget or 1.0) * (now["good"] + now["poor"]) / max(members.agg(F.sum(n)).first()[0], 1.0)
     return members.withColumn("rate", rate_column(fit_rates(members, targets or TARGETS, budget, most=most), most))
 
 
