@@ -9,9 +9,9 @@ from trajengine.llm import bpe, mixing, neardup, pii, toxicity
 from trajengine.llm.common import settle, table
 from trajengine.llm.queries import PII_KEY
 
-#: Shares of tokens by domain that the mixing stage aims at, of a budget a little above the tokens there are, so that
-#: good documents stay; no document is repeated more than twice.
-TARGETS, BUDGET, MOST = {"good": 0.98, "poor": 0.02}, 1.05, 2.0
+#: The mixing stage takes a tenth of the expected share of poor tokens away, of a budget a little above the tokens
+#: there are, so that good documents stay; no document is repeated more than twice.
+POOR_FACTOR, BUDGET, MOST = 0.9, 1.05, 2.0
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -31,7 +31,7 @@ def hide_personal_values(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def mix_domains(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Rows are left out or repeated by the rates that meet the targets."""
-    return mixing.apply_rates(docs, mixing.document_rates(docs, table(spark, sf_dir, "labels"), TARGETS, budget=BUDGET, most=MOST))
+    return mixing.apply_rates(docs, mixing.document_rates(docs, table(spark, sf_dir, "labels"), poor_factor=POOR_FACTOR, budget=BUDGET, most=MOST))
 
 
 def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
