@@ -357,6 +357,9 @@ _uu = "p AS (SELECT a.trip_id AS a, b.trip_id AS b, greatest(a.t0, b.t0) AS lo,
 _rel = lambda t, c: f"(a{c}0 + (a{c}1 - a{c}0) * (CAST({t} - at0 AS DOUBLE) / CAST(at1 - at0 AS DOUBLE))) - (b{c}0 + (b{c}1 - b{c}0) * (CAST({t} - bt0 AS DOUBLE) / CAST(bt1 - bt0 AS DOUBLE)))"
 add("trip_trip_join", near_pairs, Q.query("ev_week", Q.UNITS, _uu, f"r AS (SELECT a, b, {_rel('lo', 'x')} AS px, {_rel('lo', 'y')} AS py, {_rel('hi', 'x')} AS ex, {_rel('hi', 'y')} AS ey FROM p)", "m AS (SELECT *, ex - px AS dx, ey - py AS dy FROM r)", "n AS (SELECT *, CASE WHEN dx * dx + dy * dy > 0 THEN greatest(0, least(1, -(px * dx + py * dy) / (dx * dx + dy * dy))) ELSE 0 END AS s FROM m)", select="SELECT DISTINCT a, b FROM n WHERE (px + s * dx) * (px + s * dx) + (py + s * dy) * (py + s * dy) <= 40000"))
 
+#: The same over every trip of ev_week; trip_trip_join is one week of each user.
+add("trip_trip_join_all", lambda s, d: join.trip_trip_join(week(s, d), 200.0, 1000.0, DAY), ORACLES["trip_trip_join"].replace(" AND a.trip_id % 8 = 1 AND b.trip_id % 8 = 1", ""))
+
 # Plans.
 
 
