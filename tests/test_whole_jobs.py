@@ -1,8 +1,12 @@
 """Registered queries over all their input, against brute force."""
 
 import numpy as np
+from pyspark.sql import functions as F
 
+from conftest import units_of
 from trajengine import queries
+from trajengine.query.executors import knn
+from trajengine.storage import write_layout
 
 SF = "/root/testdata/sf0.01"
 
@@ -25,3 +29,16 @@ def test_trip_trip_join_takes_every_trip(spark):
     assert len(got) == len(set(got)) and set(got) == want
     assert {a % 8 for a, _ in got} >= {0, 1, 2, 3}
     assert {p for p in want if p[0] % 8 == p[1] % 8 == 1} == {(r.a, r.b) for r in queries.QUERIES["trip_trip_join"](spark, SF).collect()} < want
+
+
+def test_nearest_trip_meets_only_the_last_units_of_a_long_query(spark, tmp_path):
+    n, second = 100_200, 1_000_000
+    late = n - 100
+    trips = {i: [(0, 50 + i, 0), (10, 50 + i, 0)] for i in range(1, 5)} | {i: [(late, i, 0), (late + 10, i, 0)] for i in range(5, 9)}
+    table = write_layout(spark, units_of(spark, trips), "hash_id", 8, f"file://{tmp_path}/t")
+    at = F.col("id") * second
+    query = spark.range(0, n, 1, 1).select(F.lit(99).cast("long").alias("trip_id"), (F.col("id") + 1).cast("int").alias("seq"), at.alias("t0"), F.lit(0.0).alias("x0"), F.lit(0.0).alias("y0"), (at + second).alias("t1"), F.lit(0.0).alias("x1"), F.lit(0.0).alias("y1"), F.lit(False).alias("degenerate"))
+    boxes = knn.query_boxes(query)
+    assert len(boxes) <= knn.QUERY_BOXES and min(b["t"][0] for b in boxes) == 0 and max(b["t"][1] for b in boxes) == n * second
+    assert [(r.trip_id, round(r.dist, 6)) for r in knn.knn_query(table, query, 4).collect()] == [(i, float(i)) for i in range(5, 9)]
+    assert knn.query_boxes(query.limit(0)) == []

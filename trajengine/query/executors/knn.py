@@ -15,8 +15,8 @@ from trajengine.query.designator import rank_by_bound
 from trajengine.storage import TripTable
 from trajengine.temporal.ops import mean_distance, shared_stretches
 
-#: Units of a query trip that the driver may hold for bounds.
-QUERY_UNITS = 100_000
+#: Boxes of a query trip that the driver holds for bounds, at most; together they cover all of its units.
+QUERY_BOXES = 1_024
 
 
 def distances(units: DataFrame, query: DataFrame, integration: str = "linear", min_overlap: float = 0.0) -> DataFrame:
@@ -25,10 +25,20 @@ def distances(units: DataFrame, query: DataFrame, integration: str = "linear", m
     return sums.where(F.col("duration") > min_overlap).select("trip_id", F.try_divide("integral", "duration").alias("dist"))
 
 
+def query_boxes(query: DataFrame) -> list[dict]:
+    """Boxes of all units of the query trip, one for each bucket of the time at which they begin."""
+    lo, hi = query.agg(F.min("t0"), F.max("t0")).first()
+    if lo is None:
+        return []
+    width = (hi - lo) // QUERY_BOXES + 1
+    ends = [f(g(f"{a}0", f"{a}1")).alias(f"{a}{n}") for a in "xyt" for f, g, n in ((F.min, F.least, "lo"), (F.max, F.greatest, "hi"))]
+    rows = query.groupBy(F.floor((F.col("t0") - lo) / width).alias("bucket")).agg(*ends).collect()
+    return [{a: (r[f"{a}lo"], r[f"{a}hi"]) for a in "xyt"} for r in rows]
+
+
 def knn_query(table: TripTable, query: DataFrame, k: int, integration: str = "linear", min_overlap: float = 0.0, exclude: int | None = None, stats: dict | None = None) -> DataFrame:
     """(trip_id, dist): the k nearest, ties by id."""
-    boxes = [{"x": (min(r.x0, r.x1), max(r.x0, r.x1)), "y": (min(r.y0, r.y1), max(r.y0, r.y1)), "t": (r.t0, r.t1)} for r in query.select("t0", "x0", "y0", "t1", "x1", "y1").limit(QUERY_UNITS).collect()]
-    ranked = rank_by_bound(table.entry, boxes)
+    ranked = rank_by_bound(table.entry, query_boxes(query))
     tried = 0
     want = max(1, min(len(ranked), max(3, k // 8)))
     while True:
