@@ -2,9 +2,10 @@
 
 A naive Bayes classifier learned from the labels table gives each document a posterior over domains:
 `toxic`, `good` and `poor`. Rates r >= 0 of the documents are then fitted so that the expected tokens
-of each domain, sum r * n * p, match the targets: projected-gradient least squares, in which each step
-is one aggregation of a few sums over a narrow table, and the next rates are max(0, r - p . g).
-The step g is the residual scaled by the domains' Gram matrix.
+of each domain, sum r * n * p, match the targets, as near to 1 as the targets let them be: r = max(0, 1 - p . g)
+with one multiplier g for each domain. The multipliers are found by Newton's method on the dual, with the Gram
+matrix of the documents whose rate is between its bounds and a line search, so that no step overshoots;
+each step is one aggregation of a few sums over a narrow table. A descent with a fixed number of steps is there too.
 
 Terms are the first letters of the distinct words, hashed to buckets, and binned shares of capitals, symbols
 and distinct words. The classifier learns from a bounded sample of labelled rows (`bound`); its
@@ -12,13 +13,15 @@ table of weights has a fixed size. All on the main path is DataFrame functions.
 
 Defined results: a null or empty text has no tokens, the prior as posterior, and its rate, which moves no tokens, is that
 of its posterior; repeated rows have equal rates; an empty table gives an empty one; without
-labels every posterior is even; a target that no document can serve is left unmet.
+labels every posterior is even; a target that no document can serve is left unmet, with a warning
+that gives the residuals.
 """
 
 from __future__ import annotations
 
 import json
 import math
+import warnings
 
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
@@ -166,6 +169,72 @@ def fit_rates(members: DataFrame, targets: dict[str, float], budget: float | Non
     return steps
 
 
+#: Weight of the multipliers' squares against the tokens: bounds them where the targets cannot be met.
+RIDGE = 1e-7
+#: Lengths that one line search tries at once.
+LENGTHS = tuple(0.5**i for i in range(8))
+
+
+def exact_rates(members: DataFrame, targets: dict[str, float], budget: float | None = None, tolerance: float = 1e-4, most: float | None = None, rounds: int = 200) -> tuple[list[list[float]], dict[str, float]]:
+    """Multipliers for rate_column() as one step, and the residual of each domain as a share of all tokens wanted.
+
+    Of all rates that meet the targets they are the nearest to 1 in squares weighted by tokens. Warns where a residual
+    exceeds the tolerance.
+    """
+    n = F.col("n_tokens").cast("double")
+    fitted = [k for k, d in enumerate(DOMAINS) if d in targets]
+    places = [(i, j) for i in fitted for j in fitted if i <= j]
+    total = members.agg(F.coalesce(F.sum(n), F.lit(0.0)).alias("all")).first()["all"]
+    whole = total * (budget or 1.0)
+    if not total:
+        return [], {}
+    share = sum(targets.values())
+    wanted = {k: whole * targets[DOMAINS[k]] / share for k in fitted}
+
+    def measure(tried: list[list[float]]) -> list[tuple[float, list[float], list[list[float]]]]:
+        """Dual value, tokens of each domain, and Gram matrix of the documents inside the bounds, for each of the multipliers."""
+        free = [1 - sum((F.col(f"p_{DOMAINS[k]}") * F.lit(g[k]) for k in fitted), F.lit(0.0)) for g in tried]
+        made = members.select("n_tokens", *(f"p_{DOMAINS[k]}" for k in fitted), *(f.alias(f"__f{c}") for c, f in enumerate(free)))
+        sums = []
+        for c in range(len(tried)):
+            f = F.col(f"__f{c}")
+            rate = F.greatest(F.lit(0.0), f if most is None else F.least(F.lit(float(most)), f))
+            # The integral of the rate; beyond `most` it goes on in a line.
+            sums.append(F.sum(n * rate * (f - rate / 2)).alias(f"v{c}"))
+            sums += [F.sum(n * rate * F.col(f"p_{DOMAINS[k]}")).alias(f"t{c}_{k}") for k in fitted]
+            inside = F.when((f > 0) if most is None else (f > 0) & (f < float(most)), n).otherwise(0.0)
+            sums += [F.sum(inside * F.col(f"p_{DOMAINS[i]}") * F.col(f"p_{DOMAINS[j]}")).alias(f"g{c}_{i}{j}") for i, j in places]
+        r = made.agg(*sums).first()
+        out = []
+        for c, g in enumerate(tried):
+            value = r[f"v{c}"] + sum(g[k] * wanted[k] + RIDGE * whole * g[k] ** 2 / 2 for k in fitted)
+            matrix = [[r[f"g{c}_{min(i, j)}{max(i, j)}"] + RIDGE * whole * (i == j) for j in fitted] for i in fitted]
+            out.append((value, [r[f"t{c}_{k}"] for k in fitted], matrix))
+        return out
+
+    at = [0.0] * len(DOMAINS)
+    value, got, matrix = measure([at])[0]
+    for _ in range(rounds):
+        left = [x - wanted[k] - RIDGE * whole * at[k] for k, x in zip(fitted, got, strict=True)]
+        if max(map(abs, left)) <= 0.01 * tolerance * whole:
+            break
+        step = [0.0] * len(DOMAINS)
+        for k, x in zip(fitted, _solve(matrix, left), strict=True):
+            step[k] = x
+        tried = [[a + size * x for a, x in zip(at, step, strict=True)] for size in LENGTHS]
+        tests = measure(tried)
+        slope = sum(x * step[k] for k, x in zip(fitted, left, strict=True))
+        good = [i for i, size in enumerate(LENGTHS) if tests[i][0] <= value - 1e-4 * size * slope]
+        best = good[0] if good else min(range(len(LENGTHS)), key=lambda i: tests[i][0])
+        if not good and tests[best][0] >= value:
+            break
+        at, (value, got, matrix) = tried[best], tests[best]
+    residual = {DOMAINS[k]: (x - wanted[k]) / whole for k, x in zip(fitted, got, strict=True)}
+    if max(map(abs, residual.values())) > tolerance:
+        warnings.warn(f"mixing: targets not met, residual shares {residual}", stacklevel=2)
+    return [at], residual
+
+
 def memberships(docs: DataFrame, model: SoftDomains, text_col: str = "text") -> DataFrame:
     """docs without text_col, with n_tokens and a posterior p_<domain> for each domain."""
     return model.posteriors(with_terms(docs, text_col))
@@ -187,7 +256,8 @@ def document_rates(docs: DataFrame, labels: DataFrame, targets: dict[str, float]
             targets = {"good": now["good"] + (1 - poor_factor) * now["poor"], "poor": poor_factor * now["poor"]}
             # Shares of the two domains only; toxic tokens are not fitted.
             budget = (budget or 1.0) * (now["good"] + now["poor"]) / max(members.agg(F.sum(n)).first()[0], 1.0)
-    return members.withColumn("rate", rate_column(fit_rates(members, targets or TARGETS, budget, most=most), most))
+    steps, _ = exact_rates(members, targets or TARGETS, budget, most=most)
+    return members.withColumn("rate", rate_column(steps, most))
 
 
 def apply_rates(docs: DataFrame, rates: DataFrame, salt: int = 7) -> DataFrame:
