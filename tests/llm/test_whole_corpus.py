@@ -3,7 +3,7 @@
 import numpy as np
 import pytest
 
-from trajengine.llm import mixing
+from trajengine.llm import mixing, suffix_dedup
 
 
 @pytest.mark.parametrize(("targets", "most"), [({"good": 0.7, "poor": 0.25, "toxic": 0.05}, None), ({"good": 0.7, "poor": 0.25, "toxic": 0.05}, 4.0), (mixing.TARGETS, None)])
@@ -31,3 +31,22 @@ def test_targets_that_cannot_be_met_are_reported(spark):
     with pytest.warns(UserWarning, match="targets not met"):
         _, residual = mixing.exact_rates(df, {"good": 0.5, "toxic": 0.5})
     assert residual["toxic"] == pytest.approx(-0.5) and abs(residual["good"]) < 1e-4
+
+
+def test_suffix_dedup_of_shared_and_missing_ids(spark):
+    a, b, c = (" ".join(f"{w}{i}" for i in range(60)) for w in ("ant", "bee", "cow"))
+    rows = [(7, a), (7, a), (7, a), (7, "x " + b), (8, b + " tail"), (None, c), (None, c), (None, "short"), (None, "short"), (None, None), (3, c), (7, "short"), (-(1 << 63), "low " + c)]
+    order = sorted(rows, key=lambda r: (r[0] is not None, r[0] or 0, r[1] or ""))
+    seen, want = set(), []
+    for i, text in order:
+        raw = (text or "").encode()
+        gone = np.zeros(len(raw), bool)
+        for at in range(len(raw) - 99):
+            window = raw[at : at + 100]
+            if window in seen:
+                gone[at : at + 100] = True
+            seen.add(window)
+        want.append((i, bytes(np.frombuffer(raw, np.uint8)[~gone]), len(raw), int(gone.sum())))
+    got = suffix_dedup.remove_repeats(spark.createDataFrame(rows, "doc_id long, text string").repartition(3), 100).collect()
+    plain = lambda x: sorted(map(repr, x))
+    assert plain((r.doc_id, bytes(r.kept), r.n_bytes, r.n_removed) for r in got) == plain(want)

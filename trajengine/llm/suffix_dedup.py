@@ -18,17 +18,19 @@ inside it before it sends the rest, so a passage that is in a third of all docum
 suffix a task. Texts travel compressed, once for step 3 and once for the result.
 
 Defined results: a null text is empty; texts shorter than `length` lose nothing; rows with
-one id are documents in the order of their text; null ids come before all others.
+one id are documents in the order of their text; null ids come before all others. Of rows equal in
+id and text only the first is searched: the others repeat it, and lose all of `length` bytes or more.
 """
 
 from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import mix64, settle, squeezed, unsqueeze
+from trajengine.llm.common import mix64, settle, unsqueeze
 
 GRAM = 32
 BASE = 0x9E3779B97F4A7C15
@@ -37,8 +39,8 @@ PIECE = 1 << 20
 #: Suffixes that a task holds back to settle repeats among them before it sends them.
 HELD = 400_000
 _CODES = mix64(np.arange(1, 257, dtype=np.uint64) * np.uint64(0xD1342543DE82EF95))
-SUFFIX = np.dtype([("bucket", "<u8"), ("part", "<u8"), ("doc", "<i8"), ("from", "<i4"), ("to", "<i4")])
-WINDOW = np.dtype([("bucket", "<u8"), ("doc", "<i8"), ("at", "<i4")])
+SUFFIX = np.dtype([("bucket", "<u8"), ("part", "<u8"), ("doc", "<i8"), ("sub", "<i8"), ("from", "<i4"), ("to", "<i4")])
+WINDOW = np.dtype([("bucket", "<u8"), ("doc", "<i8"), ("sub", "<i8"), ("at", "<i4")])
 
 
 def _powers(n: int) -> int:
@@ -149,18 +151,18 @@ def _unpacked(packed: bytes, n: int, kind: np.dtype) -> np.ndarray:
 
 
 _SENT = "range long, n long, packed binary"
-_FOUND = "doc_id long, start int, stop int, open boolean"
+_FOUND = "doc long, sub long, start int, stop int, open boolean"
 
 
-def _spans(doc, start, stop, is_open) -> pa.RecordBatch:
+def _spans(doc, sub, start, stop, is_open) -> pa.RecordBatch:
     n = len(doc)
     flags = np.full(n, is_open)
-    return pa.RecordBatch.from_arrays([pa.array(np.asarray(doc), pa.int64()), pa.array(np.asarray(start).astype(np.int32)), pa.array(np.asarray(stop).astype(np.int32)), pa.array(flags, pa.bool_())], ["doc_id", "start", "stop", "open"])
+    return pa.RecordBatch.from_arrays([pa.array(np.asarray(doc), pa.int64()), pa.array(np.asarray(sub), pa.int64()), pa.array(np.asarray(start).astype(np.int32)), pa.array(np.asarray(stop).astype(np.int32)), pa.array(flags, pa.bool_())], ["doc", "sub", "start", "stop", "open"])
 
 
 def _own_repeats(rows: np.ndarray) -> np.ndarray:
     """Marks in `to` (as -1 - to) the suffixes whose part has an earlier one among these rows."""
-    rows = _order(rows, "bucket", "part", "doc", "from")
+    rows = _order(rows, "bucket", "part", "doc", "sub", "from")
     again = ~_new_group(rows["bucket"], rows["part"])
     rows["to"] = np.where(again, -1 - rows["to"], rows["to"])
     return rows
@@ -172,11 +174,11 @@ def initial_buckets(docs: DataFrame, length: int, ranges: int) -> DataFrame:
     def run(batches):
         held, size = [], 0
         for b in batches:
-            for doc, text in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
+            for doc, nth, text in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
                 raw = np.frombuffer((text or "").encode(), np.uint8)
                 bucket, part, first, last = suffixes(raw, length)
                 rows = np.empty(len(bucket), SUFFIX)
-                rows["bucket"], rows["part"], rows["doc"], rows["from"], rows["to"] = bucket, part, doc, first, last
+                rows["bucket"], rows["part"], rows["doc"], rows["sub"], rows["from"], rows["to"] = bucket, part, doc, nth, first, last
                 held.append(rows)
                 size += len(rows)
                 if size >= HELD:
@@ -185,7 +187,7 @@ def initial_buckets(docs: DataFrame, length: int, ranges: int) -> DataFrame:
         if size:
             yield _sent(_own_repeats(np.concatenate(held)), ranges)
 
-    return docs.mapInArrow(run, _SENT)
+    return docs.select("doc", "sub", "text").mapInArrow(run, _SENT)
 
 
 def _by_range(batches, kind: np.dtype):
@@ -202,40 +204,40 @@ def _by_range(batches, kind: np.dtype):
         yield np.concatenate(held)
 
 
-def _joined(doc: np.ndarray, start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, ...]:
+def _joined(doc: np.ndarray, sub: np.ndarray, start: np.ndarray, stop: np.ndarray) -> tuple[np.ndarray, ...]:
     """Spans of one document that meet or overlap become one; rows are in order of document and start."""
     if not len(doc):
-        return doc, start, stop
+        return doc, sub, start, stop
     fresh = np.ones(len(doc), bool)
     # Spans of equal width start in order, so their ends are in order too; unequal ones only join less here.
-    fresh[1:] = (doc[1:] != doc[:-1]) | (start[1:] > stop[:-1])
+    fresh[1:] = (doc[1:] != doc[:-1]) | (sub[1:] != sub[:-1]) | (start[1:] > stop[:-1])
     heads = np.flatnonzero(fresh)
-    return doc[heads], start[heads], np.maximum.reduceat(stop, heads)
+    return doc[heads], sub[heads], start[heads], np.maximum.reduceat(stop, heads)
 
 
 def refine_suffixes(sent: DataFrame, length: int, ranges: int) -> DataFrame:
-    """(doc_id, start, stop, open): repeated bytes, or where open, windows start..stop still to be told apart."""
+    """(doc, sub, start, stop, open): repeated bytes, or where open, windows start..stop still to be told apart."""
 
     def run(batches):
         for rows in _by_range(batches, SUFFIX):
             settled = rows[rows["to"] < 0]
             if len(settled):
-                settled = _order(settled, "doc", "from")
-                yield _spans(*_joined(settled["doc"], settled["from"], length - 1 - settled["to"]), False)
-            rows = _order(rows[rows["to"] >= 0], "bucket", "part", "doc", "from")
+                settled = _order(settled, "doc", "sub", "from")
+                yield _spans(*_joined(settled["doc"], settled["sub"], settled["from"], length - 1 - settled["to"]), False)
+            rows = _order(rows[rows["to"] >= 0], "bucket", "part", "doc", "sub", "from")
             if not len(rows):
                 continue
             head = _new_group(rows["bucket"], rows["part"])
             again = rows[~head]
             if len(again):
-                again = _order(again, "doc", "from")
-                yield _spans(*_joined(again["doc"], again["from"], again["to"] + length), False)
+                again = _order(again, "doc", "sub", "from")
+                yield _spans(*_joined(again["doc"], again["sub"], again["from"], again["to"] + length), False)
             heads = rows[head]
             starts = np.flatnonzero(_new_group(heads["bucket"]))
             many = np.repeat(np.diff(np.append(starts, len(heads))) > 1, np.diff(np.append(starts, len(heads))))
             left = heads[many]
             if len(left):
-                yield _spans(left["doc"], left["from"], left["to"], True)
+                yield _spans(left["doc"], left["sub"], left["from"], left["to"], True)
 
     return sent.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(run, _FOUND)
 
@@ -246,7 +248,7 @@ def unroll_windows(found: DataFrame, packed: DataFrame, length: int, ranges: int
     def run(batches):
         held, size = [], 0
         for b in batches:
-            for doc, data, runs in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
+            for doc, nth, data, runs in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
                 raw = np.frombuffer(unsqueeze(data), np.uint8)
                 bounds = np.array([(r["start"], r["stop"]) for r in runs], np.int64).reshape(-1, 2)
                 for lo in range(0, len(raw) - length + 1, PIECE):
@@ -258,7 +260,7 @@ def unroll_windows(found: DataFrame, packed: DataFrame, length: int, ranges: int
                     at = np.flatnonzero(np.cumsum(mark)[:count] > 0)
                     if len(at):
                         rows = np.empty(len(at), WINDOW)
-                        rows["bucket"], rows["doc"], rows["at"] = gram_hashes(piece, length)[at], doc, at + lo
+                        rows["bucket"], rows["doc"], rows["sub"], rows["at"] = gram_hashes(piece, length)[at], doc, nth, at + lo
                         held.append(rows)
                         size += len(rows)
                 if size >= 4 * HELD:
@@ -267,19 +269,19 @@ def unroll_windows(found: DataFrame, packed: DataFrame, length: int, ranges: int
         if size:
             yield _sent(np.concatenate(held), ranges)
 
-    runs = found.where("open").groupBy("doc_id").agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
-    return packed.join(runs, "doc_id").select("doc_id", "packed", "runs").mapInArrow(run, _SENT)
+    runs = found.where("open").groupBy("doc", "sub").agg(F.collect_list(F.struct("start", "stop")).alias("runs"))
+    return packed.join(runs, ["doc", "sub"]).select("doc", "sub", "packed", "runs").mapInArrow(run, _SENT)
 
 
 def refine_windows(sent: DataFrame, length: int, ranges: int) -> DataFrame:
     def run(batches):
         for rows in _by_range(batches, WINDOW):
-            rows = _order(rows, "bucket", "doc", "at")
+            rows = _order(rows, "bucket", "doc", "sub", "at")
             again = rows[~_new_group(rows["bucket"])]
             if len(again):
-                again = _order(again, "doc", "at")
+                again = _order(again, "doc", "sub", "at")
                 at = again["at"].astype(np.int64)
-                yield _spans(*_joined(again["doc"], at, at + length), False)
+                yield _spans(*_joined(again["doc"], again["sub"], at, at + length), False)
 
     return sent.repartition(ranges, "range").sortWithinPartitions("range").mapInArrow(run, _FOUND)
 
@@ -295,13 +297,46 @@ def union_spans(spans, size: int) -> list[tuple[int, int]]:
     return [(a, min(b, size)) for a, b in out]
 
 
-def repeated_spans(docs: DataFrame, length: int = 100) -> DataFrame:
-    """(doc_id, start, stop) of repeated bytes; spans of one document may overlap."""
+#: Added to `sub` of rows without an id, so that they come before the rows of the least id.
+NO_ID = -(1 << 62)
+
+
+def ordered(docs: DataFrame) -> DataFrame:
+    """(doc, sub, copies, text): each distinct row of (doc_id, text) with its place; only ids that several rows share, or null, need a sort."""
+    rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.coalesce("text", F.lit("")).alias("text"))
+    shared = settle(rows.groupBy("id").agg(F.count(F.lit(1)).alias("n")).where("n > 1 or id is null").select(F.col("id").alias("shared")), "shared")
+    one = F.lit(1).cast("long").alias("copies")
+    if shared.isEmpty():
+        return rows.select(F.col("id").alias("doc"), F.lit(0).cast("long").alias("sub"), one, "text")
+    same = F.col("id").eqNullSafe(F.col("shared"))
+    alone = rows.join(shared, same, "left_anti").select(F.col("id").alias("doc"), F.lit(0).cast("long").alias("sub"), one, "text")
     n = max(8, int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    source = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").where("doc_id is not null")
+    several = rows.join(shared, same, "left_semi").groupBy("id", "text").agg(F.count(F.lit(1)).alias("copies"))
+    placed = several.repartitionByRange(n, "id", "text").sortWithinPartitions("id", "text").withColumn("at", F.monotonically_increasing_id())
+    sub = F.col("at") + F.when(F.col("id").isNull(), F.lit(NO_ID)).otherwise(F.lit(0))
+    # Settled, so that every later pass sees the same places.
+    placed = settle(placed.select(F.coalesce("id", F.lit(-(1 << 63))).alias("doc"), sub.alias("sub"), "copies", "text"), "places")
+    return alone.unionByName(placed)
+
+
+def packed_texts(source: DataFrame) -> DataFrame:
+    """(doc, sub, copies, packed): whole texts, compressed before they are shuffled."""
+
+    def run(batches):
+        pack = zstandard.ZstdCompressor(level=1)
+        for b in batches:
+            data = [pack.compress(t.encode()) for t in b.column(3).to_pylist()]
+            yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(3)), pa.array(data, pa.binary())], ["doc", "sub", "copies", "packed"])
+
+    return source.mapInArrow(run, "doc long, sub long, copies long, packed binary")
+
+
+def repeated_spans(source: DataFrame, length: int = 100) -> DataFrame:
+    """(doc, sub, start, stop) of repeated bytes in ordered() rows; spans of one document may overlap."""
+    n = max(8, int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")))
     found = settle(refine_suffixes(initial_buckets(source, length, 2 * n), length, 2 * n), "spans")
-    windows = refine_windows(unroll_windows(found, squeezed(source), length, 2 * n), length, 2 * n)
-    return found.where("not open").unionByName(windows).select("doc_id", "start", "stop")
+    windows = refine_windows(unroll_windows(found, packed_texts(source), length, 2 * n), length, 2 * n)
+    return found.where("not open").unionByName(windows).select("doc", "sub", "start", "stop")
 
 
 def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
@@ -310,9 +345,11 @@ def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
     def run(batches):
         for b in batches:
             columns = [], [], [], []
-            for data, spans in zip(b.column(1).to_pylist(), b.column(2).to_pylist(), strict=True):
+            for data, spans, again in zip(*(b.column(i).to_pylist() for i in range(1, 4)), strict=True):
                 raw = unsqueeze(data)
                 gone = union_spans([(s["start"], s["stop"]) for s in spans or ()], len(raw))
+                if again and len(raw) >= length:
+                    gone = [(0, len(raw))]
                 at, kept = 0, []
                 for start, stop in gone:
                     kept.append(raw[at:start])
@@ -325,8 +362,13 @@ def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
             kinds = [pa.binary(), pa.int64(), pa.int64(), pa.list_(pa.struct([("start", pa.int32()), ("stop", pa.int32())]))]
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], ["doc_id", "kept", "n_bytes", "n_removed", "spans"])
 
-    spans = repeated_spans(docs, length).groupBy("doc_id").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
-    return squeezed(docs).join(spans, "doc_id", "left").select("doc_id", "packed", "spans").mapInArrow(run, "doc_id long, kept binary, n_bytes long, n_removed long, spans array<struct<start:int,stop:int>>")
+    source = ordered(docs)
+    spans = repeated_spans(source, length).groupBy("doc", "sub").agg(F.collect_list(F.struct("start", "stop")).alias("spans"))
+    found = packed_texts(source).join(spans, ["doc", "sub"], "left")
+    doc_id = F.when(F.col("sub") >= 0, F.col("doc")).alias("doc_id")
+    # The first of equal rows, then the others.
+    each = found.select(doc_id, "packed", "spans", F.explode(F.sequence(F.lit(1).cast("long"), "copies")).alias("nth")).select("doc_id", "packed", "spans", (F.col("nth") > 1).alias("again"))
+    return each.mapInArrow(run, "doc_id long, kept binary, n_bytes long, n_removed long, spans array<struct<start:int,stop:int>>")
 
 
 def digests(removed: DataFrame) -> DataFrame:
