@@ -62,6 +62,41 @@ def test_long_pretoken_merges_like_the_library():
         assert own.encode(text) == library.encode_ordinary(text)
 
 
+def test_short_pretokens_share_a_queue_like_the_library():
+    ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, open(RANKS, "rb"))}
+    library = tiktoken.Encoding("own", pat_str=P.PATTERN, mergeable_ranks=ranks, special_tokens={})
+    own, rng = bpe.ByteBpe(RANKS, P.PATTERN), np.random.default_rng(5)
+    words = ["".join(rng.choice(list(letters), int(rng.integers(1, 200)))) for letters in ("ab", "aab", "01", "aeiou", "thein", "abcdefghijklmnopqrstuvwxyzéß") for _ in range(60)]
+    tokens = [w.encode() for w in words]
+    want = [library._core_bpe.encode_single_piece(t) for t in tokens]
+    assert [bpe.unpacked(x).tolist() for x in own.merge_short(tokens)] == want
+    assert own.merge_long(tokens) == want and own.merge_short([]) == []
+    # A table with a symbol that merges further at a lower rank than its own.
+    symbols = [bytes([i]) for i in range(256)] + [b"bc", b"abcd", b"ab", b"abc", b"cd", b"aa", b"aaa"]
+    odd = bpe.ByteBpe.__new__(bpe.ByteBpe)
+    odd.ranks = {s: i for i, s in enumerate(symbols)}
+    odd.symbols, odd.longest = symbols, 4
+    odd.queue, odd.spans = bpe.RankQueue(len(symbols)), bpe.SpanQueue(len(symbols))
+    odd.byte_pairs = np.full(1 << 16, -1, np.int64)
+    for s, i in odd.ranks.items():
+        if len(s) == 2:
+            odd.byte_pairs[s[0] << 8 | s[1]] = i
+    odd._pair_table()
+    small = tiktoken.Encoding("odd", pat_str=r"\S+|\s+", mergeable_ranks=odd.ranks, special_tokens={})
+    tokens = ["".join(rng.choice(list("abcd"), int(rng.integers(1, 30)))).encode() for _ in range(300)]
+    want = [small._core_bpe.encode_single_piece(t) for t in tokens]
+    assert [bpe.unpacked(x).tolist() for x in odd.merge_short(tokens)] == want and odd.merge_long(tokens) == want
+
+
+def test_narrow_classes_are_those_of_unicode():
+    import regex
+
+    for c in map(chr, range(0x3000)):
+        if re.match(f"[{bpe.NARROW}]", c):
+            for own, wide in ((bpe.LETTERS, r"\p{L}"), (bpe.NUMBERS, r"\p{N}")):
+                assert bool(re.match(f"[{own}]", c)) == bool(regex.match(wide, c))
+
+
 def test_rank_queue_gives_lowest_rank_and_leftmost_place():
     q = bpe.RankQueue(5000)
     q.open(4100).extend([9, 3])

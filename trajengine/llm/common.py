@@ -3,12 +3,14 @@
 from __future__ import annotations
 
 import atexit
+import itertools
 import shutil
 import tempfile
 import uuid
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 import zstandard
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -18,9 +20,11 @@ WORD_GAP = r"[\x20\x09-\x0D]+"
 
 
 def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share, or one of our own where none is set."""
+    """The folder that driver and executors share, or one of our own where none is set and all run on one machine."""
     root = spark.conf.get("spark.checkpoint.dir", None)
     if not root:
+        if not spark.sparkContext.master.startswith("local"):
+            raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
         root = getattr(shared_root, "own", None)
         if root is None:
             folder = tempfile.mkdtemp(prefix="trajengine-")
@@ -78,6 +82,22 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, bound: int,
 LOWER_ASCII = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
+#: Bytes of text that a Python worker turns into objects at a time; one text may be longer by itself.
+BATCH_BYTES = 4 << 20
+
+
+def by_bytes(batches, column: int = 1, most: int = BATCH_BYTES):
+    """The batches, cut so that the strings or bytes of one column stay below `most` in each."""
+    for b in batches:
+        if b.nbytes <= most:
+            yield b
+            continue
+        place = np.cumsum(pc.fill_null(pc.binary_length(b.column(column)), 0).to_numpy(zero_copy_only=False)) // most
+        cuts = [0, *(np.flatnonzero(np.diff(place)) + 1).tolist(), b.num_rows]
+        for lo, hi in itertools.pairwise(cuts):
+            yield b.slice(lo, hi - lo)
+
+
 def texts_of(column: pa.Array) -> list[str]:
     return ["" if x is None else x for x in column.to_pylist()]
 
@@ -93,7 +113,7 @@ def mix64(x: np.ndarray) -> np.ndarray:
 
 def _squeeze(batches):
     pack = zstandard.ZstdCompressor(level=1)
-    for b in batches:
+    for b in by_bytes(batches):
         texts = b.column("text").to_pylist()
         packed = [pack.compress(("" if t is None else t).encode()) for t in texts]
         yield pa.RecordBatch.from_arrays([b.column("doc_id"), pa.array(packed, pa.binary())], ["doc_id", "packed"])

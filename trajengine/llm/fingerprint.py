@@ -24,7 +24,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import settle, squeezed, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, by_bytes, settle, squeezed, unsqueeze
 
 BUCKETS = 256
 #: Offsets of the triplets in a window (fixed values).
@@ -101,7 +101,7 @@ def _batch(rows: list[tuple], extra: list[tuple] = ()) -> pa.RecordBatch:
 
 def _neighbours(batches):
     before, first = None, None  # (id, text, fingerprint, packed)
-    for b in batches:
+    for b in by_bytes(batches, 1, BATCH_BYTES // 4):
         rows = []
         for doc_id, packed in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), strict=True):
             text = unsqueeze(packed).decode()
@@ -131,7 +131,7 @@ def fingerprints(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     """(id, fingerprint) of whole texts, without a shuffle."""
 
     def run(batches):
-        for b in batches:
+        for b in by_bytes(batches):
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([fingerprint(t) for t in b.column(1).to_pylist()], pa.string())], [b.schema.names[0], "fingerprint"])
 
     source = docs.select(F.col(id_col), F.col(text_col))

@@ -30,7 +30,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import LOWER_ASCII, mix64, release, settle, squeezed, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, LOWER_ASCII, by_bytes, mix64, release, settle, squeezed, unsqueeze
 
 BANDS, ROWS = 32, 5
 REGISTERS = BANDS * ROWS
@@ -146,7 +146,7 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
     """(doc_id, n_shingles, digest, sketch, bands, parity) of each row of (doc_id, text)."""
 
     def run(batches):
-        for b in batches:
+        for b in by_bytes(batches):
             rows = []
             for text in b.column(1).to_pylist():
                 s = shingle_set((text or "").encode(), width)
@@ -174,7 +174,7 @@ def confirm(pairs: DataFrame, bodies: DataFrame, width: int, percent: int) -> Da
 
     def run(batches):
         head, regs, whole = None, None, None
-        for b in batches:
+        for b in by_bytes(batches, 5, BATCH_BYTES // 4):
             found: list[tuple] = []
             for doc_id, a, chunk, role, sketch, packed in zip(*(b.column(i).to_pylist() for i in range(6)), strict=True):
                 mine = np.frombuffer(sketch, np.uint16)

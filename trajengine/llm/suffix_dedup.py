@@ -30,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import mix64, settle, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, by_bytes, mix64, settle, unsqueeze
 
 GRAM = 32
 BASE = 0x9E3779B97F4A7C15
@@ -173,7 +173,7 @@ def initial_buckets(docs: DataFrame, length: int, ranges: int) -> DataFrame:
 
     def run(batches):
         held, size = [], 0
-        for b in batches:
+        for b in by_bytes(batches, 2):
             for doc, nth, text in zip(*(b.column(i).to_pylist() for i in range(3)), strict=True):
                 raw = np.frombuffer((text or "").encode(), np.uint8)
                 bucket, part, first, last = suffixes(raw, length)
@@ -247,7 +247,7 @@ def unroll_windows(found: DataFrame, packed: DataFrame, length: int, ranges: int
 
     def run(batches):
         held, size = [], 0
-        for b in batches:
+        for b in by_bytes(batches, 2, BATCH_BYTES // 4):
             for doc, nth, data, runs in zip(*(b.column(i).to_pylist() for i in range(4)), strict=True):
                 raw = np.frombuffer(unsqueeze(data), np.uint8)
                 bounds = np.array([(r["start"], r["stop"]) for r in runs], np.int64).reshape(-1, 2)
@@ -324,7 +324,7 @@ def packed_texts(source: DataFrame) -> DataFrame:
 
     def run(batches):
         pack = zstandard.ZstdCompressor(level=1)
-        for b in batches:
+        for b in by_bytes(batches, 3):
             data = [pack.compress(t.encode()) for t in b.column(3).to_pylist()]
             yield pa.RecordBatch.from_arrays([*(b.column(i) for i in range(3)), pa.array(data, pa.binary())], ["doc", "sub", "copies", "packed"])
 
@@ -343,7 +343,7 @@ def remove_repeats(docs: DataFrame, length: int = 100) -> DataFrame:
     """(doc_id, kept binary, n_bytes, n_removed, spans) for each row of (doc_id, text)."""
 
     def run(batches):
-        for b in batches:
+        for b in by_bytes(batches, 1, BATCH_BYTES // 4):
             columns = [], [], [], []
             for data, spans, again in zip(*(b.column(i).to_pylist() for i in range(1, 4)), strict=True):
                 raw = unsqueeze(data)

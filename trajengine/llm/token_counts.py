@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import new_path, settle, texts_of
+from trajengine.llm.common import by_bytes, new_path, settle, texts_of
 
 CACHE_SCHEMA = "digest binary, tokenizer binary, n_tokens long"
 #: A worker remembers the counts of so many chunks in each of two generations.
@@ -139,7 +139,7 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None, id_c
         if path not in _OPEN:
             _OPEN[path] = Counter(path)
         seen: set[bytes] = set()  # rows that repeat an id meet in one task
-        for b in batches:
+        for b in by_bytes(batches):
             fresh = [not (d in seen or seen.add(d)) for d in b.column("digest").to_pylist()]
             b = b.filter(pa.array(fresh, pa.bool_()))
             n = _OPEN[path].counts(texts_of(b.column("text")))

@@ -19,7 +19,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import labelled_sample, texts_of
+from trajengine.llm.common import by_bytes, labelled_sample, texts_of
 
 BUCKETS = 1 << 18
 FACTORS = 4
@@ -118,7 +118,7 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = SAMPLE_ROWS, label: s
     """Fits the machine on rows of (doc_id, text) with a label; the hashing runs on executors."""
 
     def hashed(batches):
-        for b in batches:
+        for b in by_bytes(batches, 0):
             out = [terms(t).tobytes() for t in texts_of(b.column("text"))]
             yield pa.RecordBatch.from_arrays([b.column("label"), pa.array(out, pa.binary())], ["label", "terms"])
 
@@ -133,7 +133,7 @@ def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str =
 
     def run(batches):
         machine = shipped.value
-        for b in batches:
+        for b in by_bytes(batches):
             out = [machine.score(terms(t)) for t in texts_of(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], [b.schema.names[0], "score"])
 
@@ -148,7 +148,7 @@ def keep_clean(docs: DataFrame, model: FactorizationMachine, threshold: float =
 
     def run(batches):
         machine = shipped.value
-        for b in batches:
+        for b in by_bytes(batches, at):
             yield b.filter(pa.array([machine.score(terms(t)) < threshold for t in texts_of(b.column(at))], pa.bool_()))
 
     return docs.mapInArrow(run, docs.schema)
