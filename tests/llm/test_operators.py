@@ -162,6 +162,19 @@ def test_near_duplicates_equal_brute_force(spark, sf):
     assert any(c != i for i, (_, c, _) in want.items())
 
 
+def test_template_of_unlinked_documents_makes_no_pairs(spark):
+    """600 documents share 60 % of their words, so all meet in bands, but none reaches the threshold; two more do."""
+    template = [f"t{i}" for i in range(120)]
+    rows = [(i, " ".join([*template, *(f"own{i}x{j}" for j in range(50))])) for i in range(600)]
+    rows += [(2000, rows[7][1] + " more words here"), (2001, rows[7][1].replace("t3 ", "changed "))]
+    got = {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in neardup.near_duplicates(table(spark, rows, 4), 4, 80).collect()}
+    assert got == jaccard_components(rows, 4, 80) and got[2000][1] == got[2001][1] == 7
+    bodies = neardup.squeezed(table(spark, rows, 4)).withColumn("n", F.lit(167).cast("long")).select("doc_id", "n", "packed")
+    pairs = neardup.open_pairs(spark.createDataFrame([(i, i) for i, _ in rows], "doc_id long, part long"), bodies, 4, 80)
+    found = {(r.a, r.b) for r in pairs.collect()}
+    assert {(7, 2000), (7, 2001), (2000, 2001)} <= found and len(found) < 20
+
+
 def test_near_duplicates_of_null_ids_and_empty_tables(spark):
     rows = [(None, "some words that are here"), (1, "some words that are here"), (None, None)]
     got = sorted((r.doc_id or 0, r.component_id or 0, r.kept) for r in neardup.near_duplicates(table(spark, rows), 4, 80).collect())

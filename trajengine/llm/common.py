@@ -59,6 +59,20 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+#: Parts that the rows of one key are dealt to in join_spread().
+SALTS = 64
+
+
+def join_spread(rows: DataFrame, facts: DataFrame, key: str, by: str) -> DataFrame:
+    """rows joined with facts, which has one row for each key, where one key may be that of a third of all rows.
+
+    Rows are dealt by key and a hash of `by`; only the distinct (key, part) meet facts, SALTS rows of a key at most.
+    """
+    dealt = rows.withColumn("__part", F.pmod(F.xxhash64(by), F.lit(SALTS)).cast("int"))
+    each = dealt.select(key, "__part").distinct().join(facts, key)
+    return dealt.join(each, [key, "__part"]).drop("__part")
+
+
 def held_out(doc_id: Column) -> Column:
     """Rows whose checksum of the id leaves remainder 0 are never learned from."""
     return F.coalesce(F.crc32(doc_id.cast("string").cast("binary")) % 5 == 0, F.lit(False))

@@ -10,16 +10,21 @@ propose candidates: at a similarity of 0.8 a pair shares none of the 32 bands on
    that many edited copies come from is what they are compared with. Pairs are estimated by their registers,
    corrected for chance collisions, and those that may reach the threshold are confirmed on full sets. The
    confirmed links give components.
-3. Where a group still holds several components, the classes outside its largest component are paired with the
-   classes of other components there. A parity sketch, whose test is never wrong about a pair that reaches the
-   threshold, rejects most of these in the join. So no candidate of a band is dropped, and a group whose members
-   are linked already costs no more pairs.
-
-Nothing is collected: groups are aggregated, pairs of one id are dealt out in chunks, and components
-come from alternating star contractions over tables in the shared folder.
+3. Where a group still holds several components, its members are open. Open members are joined by prefixes of their
+   sets: of two sets that reach the threshold, the rarest fifth of each (for 0.8) has a shingle in common, by any one
+   order of all shingles. The order is by counts of the open members' shingles in a histogram of fixed size. So a
+   template that many unlinked documents share, whose shingles are common, makes no pairs, and no pair that reaches the
+   threshold is missed. Sizes and a parity sketch, whose test is never wrong about such a pair, reject most of the
+   rest before full sets are compared.
+
+Only that histogram is collected: groups are aggregated, pairs of one id or of one shingle are dealt out in
+chunks, and components come from alternating star contractions over tables in the shared folder. Documents whose
+similarity lies between two thirds of the way and the threshold can still meet in large numbers in step 3, as their
+common shingles reach into the prefixes; those pairs are spread over tasks.
 
 Defined results: a null text, or one without words, has an empty set and is linked with nothing;
-a null id is in no component (component_id null, kept); rows of one id are one document.
+a null id is in no component (component_id null, kept); rows of one id are one document, and if their texts
+differ, the links of each of them are the id's; an empty table gives an empty one.
 """
 
 from __future__ import annotations
@@ -30,7 +35,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import BATCH_BYTES, LOWER_ASCII, by_bytes, mix64, release, settle, squeezed, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, LOWER_ASCII, by_bytes, join_spread, mix64, release, settle, squeezed, unsqueeze
 
 BANDS, ROWS = 32, 5
 REGISTERS = BANDS * ROWS
@@ -41,6 +46,9 @@ CHANCE = 0.169919487159739
 EMPTY = np.uint16(0xFFFF)
 #: Members that share one copy of the document they are compared with.
 CHUNK = 64
+#: Cells of the histogram that orders shingles, as a power of two, and members of one shingle that meet in one chunk.
+COUNT_BITS = 20
+PREFIX_CHUNK = 256
 
 _PROBES = np.stack([mix64(np.arange(REGISTERS, dtype=np.uint64) + np.uint64(1000 * (t + 1))) % np.uint64(REGISTERS) for t in range(12)]).astype(np.intp)
 
@@ -192,6 +200,64 @@ def confirm(pairs: DataFrame, bodies: DataFrame, width: int, percent: int) -> Da
     return placed.mapInArrow(run, "a long, b long")
 
 
+def shingle_counts(bodies: DataFrame, width: int) -> np.ndarray:
+    """How many shingles of (packed) texts fall in each of 2 ** COUNT_BITS cells."""
+
+    def run(batches):
+        cells = np.zeros(1 << COUNT_BITS, np.int64)
+        for b in by_bytes(batches, 0, BATCH_BYTES // 4):
+            for packed in b.column(0).to_pylist():
+                np.add.at(cells, shingle_set(unsqueeze(packed), width) & np.uint64((1 << COUNT_BITS) - 1), 1)
+        used = np.flatnonzero(cells)
+        for at in range(0, len(used), 10_000):
+            part = used[at : at + 10_000]
+            yield pa.RecordBatch.from_arrays([pa.array(part, pa.int64()), pa.array(cells[part], pa.int64())], ["cell", "n"])
+
+    # At most 2 ** COUNT_BITS rows of two numbers, whatever the input.
+    found = bodies.select("packed").mapInArrow(run, "cell long, n long").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    out = np.zeros(1 << COUNT_BITS, np.int64)
+    out[found["cell"].to_numpy()] = found["n"].to_numpy()
+    return out
+
+
+def prefix(hashes: np.ndarray, counts: np.ndarray, percent: int) -> np.ndarray:
+    """The rarest shingles of a set, so many that two sets that reach the threshold have one of them in common."""
+    n = len(hashes)
+    size = n - -(-percent * n // 100) + 1
+    if not n or size >= n:
+        return hashes
+    return hashes[np.lexsort((hashes, counts[hashes & np.uint64((1 << COUNT_BITS) - 1)]))[:size]]
+
+
+def open_pairs(members: DataFrame, bodies: DataFrame, width: int, percent: int) -> DataFrame:
+    """(a, b): pairs that may reach the threshold among members (doc_id, part) of different parts; none that does is missing.
+
+    bodies has (doc_id, n, packed).
+    """
+    placed = settle(bodies.join(members.hint("shuffle_hash"), "doc_id").select("doc_id", "part", "n", "packed"), "open-bodies")
+    counts = placed.sparkSession.sparkContext.broadcast(shingle_counts(placed, width))
+
+    def run(batches):
+        for b in by_bytes(batches, 3, BATCH_BYTES // 4):
+            columns = [b.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
+            found = [prefix(shingle_set(unsqueeze(p), width), counts.value, percent) for p in b.column(3).to_pylist()]
+            size = [len(x) for x in found]
+            hashes = np.concatenate(found).view(np.int64) if found else np.zeros(0, np.int64)
+            yield pa.RecordBatch.from_arrays([*(pa.array(np.repeat(c, size), pa.int64()) for c in columns), pa.array(hashes, pa.int64())], ["doc_id", "part", "n", "h"])
+
+    rows = settle(placed.mapInArrow(run, "doc_id long, part long, n long, h long"), "prefixes")
+    release(placed)
+    several = rows.groupBy("h").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
+    shared = settle(join_spread(rows, several, "h", "doc_id").withColumn("chunks", F.ceil(F.col("many") / PREFIX_CHUNK).cast("int")), "shared")
+    left = shared.select("h", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk"), F.col("doc_id").alias("a"), F.col("part").alias("pa"), F.col("n").alias("na"))
+    right = shared.select("h", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.col("doc_id").alias("b"), F.col("part").alias("pb"), F.col("n").alias("nb"))
+    fits = (F.col("a") < F.col("b")) & (F.col("pa") != F.col("pb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
+    out = settle(left.join(right, ["h", "chunk"]).where(fits).select("a", "b").distinct(), "candidates")
+    release(rows)
+    release(shared)
+    return out
+
+
 def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
     """(node, component) for every node of (a, b), component being the smallest node reachable.
 
@@ -217,41 +283,55 @@ def components(edges: DataFrame, rounds: int = 60) -> DataFrame:
         state = tuple(seen)
     else:
         raise RuntimeError("the components did not settle")
-    return now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select("v").distinct().select(F.col("v").alias("node"), F.col("v").alias("component")))
+    out = now.select(F.col("u").alias("node"), F.col("v").alias("component")).unionByName(now.select("v").distinct().select(F.col("v").alias("node"), F.col("v").alias("component")))
+    out.settled_at = now.settled_at
+    return out
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:
     """(doc_id, n_shingles, component_id, kept) for each row of (doc_id, text)."""
     made = settle(sketches(docs, width), "sketches")
     named = made.where("doc_id is not null and digest is not null")
-    classes = named.groupBy("digest").agg(F.min("doc_id").alias("head"))
-    heads = named.join(classes.select("digest", "head"), "digest").where("doc_id = head").select("doc_id", "bands").dropDuplicates(["doc_id"])
+    classes = settle(named.groupBy("digest").agg(F.min("doc_id").alias("head")), "classes")
+    heads = named.join(classes.select("digest", F.col("head").alias("doc_id")), ["digest", "doc_id"]).select("doc_id", "bands").dropDuplicates(["doc_id"])
     rows = heads.select("doc_id", F.explode("bands").alias("band"))
     groups = rows.groupBy("band").agg(F.count(F.lit(1)).alias("size")).where("size > 1")
-    shared = settle(rows.join(groups, "band"), "bands")  # (band, doc_id, size)
+    shared = settle(join_spread(rows, groups, "band", "doc_id"), "bands")  # (band, doc_id, size)
     fame = shared.groupBy("doc_id").agg(F.sum("size").alias("fame"))
     centres = shared.join(fame, "doc_id").groupBy("band").agg(F.max_by("doc_id", F.struct("fame", -F.col("doc_id"))).alias("a"))
     wanted = shared.select("doc_id").distinct()
-    bodies = settle(squeezed(docs).join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").join(named.select("doc_id", "sketch").join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").dropDuplicates(["doc_id"]), "doc_id"), "bodies")
-    stars = settle(shared.join(centres, "band").where("doc_id <> a").select(F.least("a", "doc_id").alias("p"), F.greatest("a", "doc_id").alias("q"), "a", F.col("doc_id").alias("b")).dropDuplicates(["p", "q"]), "pairs")
+    sizes = named.select("doc_id", F.col("n_shingles").alias("n"), "sketch", "parity").join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    sizes = settle(sizes, "sizes")
+    bodies = settle(squeezed(docs).join(sizes.select("doc_id", "n", "sketch").hint("shuffle_hash"), "doc_id"), "bodies")
+    stars = settle(join_spread(shared.select("band", "doc_id"), centres, "band", "doc_id").where("doc_id <> a").select(F.least("a", "doc_id").alias("p"), F.greatest("a", "doc_id").alias("q"), "a", F.col("doc_id").alias("b")).dropDuplicates(["p", "q"]), "pairs")
     links = settle(confirm(stars.select("a", "b"), bodies, width, percent), "links")
     joined = components(links)
+    used = [made, classes, shared, sizes, bodies, stars, links, joined]
+    # Ids of one part are in one component; a group with several parts has open members.
     placed = shared.select("band", "doc_id").join(joined.withColumnRenamed("node", "doc_id"), "doc_id", "left").select("band", "doc_id", F.coalesce("component", "doc_id").alias("part"))
-    mixed = placed.groupBy("band", "part").agg(F.count(F.lit(1)).alias("n")).groupBy("band").agg(F.count(F.lit(1)).alias("parts"), F.max_by("part", F.struct("n", "part")).alias("main")).where("parts > 1")
-    one = F.struct("doc_id", F.col("n_shingles").alias("n"), *(F.get("parity", F.lit(i)).alias(f"o{i}") for i in range(PARITY_WORDS))).alias("one")
-    open_rows = settle(placed.join(mixed.select("band", "main"), "band").join(named.select("doc_id", one).dropDuplicates(["doc_id"]), "doc_id"), "open")
-    left = open_rows.where("part <> main").select("band", F.col("one").alias("x"), F.col("part").alias("px"))
-    right = open_rows.select("band", F.col("one").alias("y"), F.col("part").alias("py"))
-    near = (left["band"] == right["band"]) & (F.col("px") != F.col("py")) & may_be_near("x", "y", percent)
-    more = left.join(right, near).select(F.least("x.doc_id", "y.doc_id").alias("a"), F.greatest("x.doc_id", "y.doc_id").alias("b")).distinct()
-    more = settle(more.join(stars.select(F.col("p").alias("a"), F.col("q").alias("b")), ["a", "b"], "left_anti"), "pairs")
-    if more.limit(1).count():
-        links = settle(links.unionByName(confirm(more, bodies, width, percent)), "links")
-        joined = components(links)
-    whole = made.join(classes, "digest", "left").select("doc_id", "n_shingles", F.coalesce("head", "doc_id").alias("head"))
-    named = whole.join(joined.withColumnRenamed("node", "head"), "head", "left")
-    component = F.coalesce("component", "head")
-    return named.select("doc_id", "n_shingles", component.alias("component_id"), F.coalesce(F.col("doc_id") == component, F.lit(True)).alias("kept"))
+    mixed = placed.groupBy("band").agg(F.min("part").alias("lo"), F.max("part").alias("hi")).where("lo <> hi").select("band")
+    members = settle(join_spread(placed, mixed, "band", "doc_id").select("doc_id", "part").distinct(), "open")
+    used.append(members)
+    if not members.isEmpty():
+        found = open_pairs(members, bodies, width, percent)
+        one = F.struct("doc_id", "n", *(F.get("parity", F.lit(i)).alias(f"o{i}") for i in range(PARITY_WORDS)))
+        fresh = found.join(stars.select(F.col("p").alias("a"), F.col("q").alias("b")), ["a", "b"], "left_anti")
+        paired = fresh.join(sizes.select(F.col("doc_id").alias("a"), one.alias("x")), "a").join(sizes.select(F.col("doc_id").alias("b"), one.alias("y")), "b")
+        more = settle(paired.where(may_be_near("x", "y", percent)).select("a", "b"), "pairs")
+        used += [found, more]
+        if not more.isEmpty():
+            links = settle(links.unionByName(confirm(more, bodies, width, percent)), "links")
+            joined = components(links)
+            used += [links, joined]
+    # The class that a third of all rows belong to is no single task's.
+    resolved = classes.join(joined.withColumnRenamed("node", "head"), "head", "left").select("digest", F.coalesce("component", "head").alias("component_id"))
+    rows = made.select("doc_id", "n_shingles", "digest")
+    alone = rows.where("doc_id is null or digest is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id"))
+    whole = join_spread(rows.where("doc_id is not null and digest is not null"), resolved, "digest", "doc_id").select("doc_id", "n_shingles", "component_id").unionByName(alone)
+    out = settle(whole.withColumn("kept", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(True))), "duplicates")
+    for part in used:
+        release(part)
+    return out
 
 
 def keep_one(docs: DataFrame, width: int = 5, percent: int = 80) -> DataFrame:

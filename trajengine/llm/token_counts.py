@@ -14,16 +14,20 @@ from __future__ import annotations
 
 import hashlib
 import json
+import re
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import by_bytes, new_path, settle, texts_of
+from trajengine.llm.common import by_bytes, join_spread, new_path, settle, texts_of
 
 CACHE_SCHEMA = "digest binary, tokenizer binary, n_tokens long"
 #: A worker remembers the counts of so many chunks in each of two generations.
-CACHE_CHUNKS = 600_000
+CACHE_CHUNKS = 200_000
+#: A pattern of pre-tokens, none of which holds a blank or goes from letters on to other characters but by an
+#: apostrophe, and characters that are neither letters, numbers nor apostrophes (fixed values).
+PROVEN_PATTERNS = {"'s|'t|'re|'ve|'m|'ll|'d|[\\p{L}]+|[\\p{N}]|[^\\s\\p{L}\\p{N}]+"}
 MARKS = ".,!?;:|"
 _OPEN: dict[str, "Counter"] = {}
 
@@ -38,7 +42,7 @@ class Counter:
 
             self.model = sentencepiece.SentencePieceProcessor(model_file=path)
             self.batch = lambda texts: [len(x) for x in self.model.encode(texts, num_threads=1)]
-            self.by_chunk = False
+            self.by_chunk = self.lowers = False
         else:
             import os
 
@@ -50,7 +54,7 @@ class Counter:
             self.model.no_truncation()
             encode = getattr(self.model, "encode_batch_fast", self.model.encode_batch)
             self.batch = lambda texts: [len(x.ids) for x in encode(texts, add_special_tokens=False)]
-            self.by_chunk = drops_white_space(path)
+            self.by_chunk, self.lowers = drops_white_space(path), "Lowercase" in (normalizers(path) or ())
 
     def counts(self, texts: list[str]) -> list[int]:
         if not self.by_chunk:
@@ -60,13 +64,13 @@ class Counter:
         unknown = [c for c in set().union(*cut) if (n := self._known(c)) is None or here.__setitem__(c, n)]
         stems, parts = {}, []
         for chunk in unknown:
-            # A letter before one of these marks always ends a pre-token, and ASCII letters are lower-cased one by one.
+            # A letter before one of these marks always ends a pre-token; ASCII letters are lower-cased one by one.
             stem = chunk.rstrip(MARKS)
             if not stem or not stem.isascii() or not stem.isalpha():
                 stem = chunk
-            else:
-                stem = stem.lower()
             tail = chunk[len(stem) :]
+            if tail and self.lowers:
+                stem = stem.lower()
             parts.append((chunk, stem, tail))
             for x in (stem, tail):
                 if x not in here and x not in stems and (n := self._known(x)) is not None:
@@ -93,19 +97,39 @@ class Counter:
         return n
 
 
+def _spec(path: str) -> dict:
+    if path.endswith(".model"):
+        return {}
+    with open(path, encoding="utf-8") as f:
+        return json.load(f)
+
+
+def normalizers(path: str) -> list[str] | None:
+    """The kinds of the normalising steps of a tokenizer file if each is one of those that this module knows, else None."""
+    steps = _spec(path).get("normalizer") or {"type": "Sequence", "normalizers": []}
+    out = []
+    for step in steps["normalizers"] if steps["type"] == "Sequence" else [steps]:
+        blank = step["type"] == "Replace" and step.get("pattern") == {"Regex": "\\s+"} and step.get("content") == " "
+        if not blank and step["type"] not in ("NFC", "Lowercase"):
+            return None
+        out.append(step["type"])
+    return out
+
+
 def drops_white_space(path: str) -> bool:
     """Whether counts of pieces between white space add up to the count of the text.
 
-    So it is where every run of white space becomes one blank, no match of the pre-token
-    pattern can hold a blank, what does not match is removed, and no special token has one.
+    So it is where every run of white space becomes one blank, the pre-token pattern is one that holds no
+    blank, what does not match is removed, and no special token has one. Of any other file whole texts are encoded.
     """
-    if path.endswith(".model"):
+    spec, steps = _spec(path), normalizers(path)
+    if not spec or steps is None or "Replace" not in steps:
         return False
-    with open(path, encoding="utf-8") as f:
-        spec = json.load(f)
-    norm, split = json.dumps(spec.get("normalizer") or {}), (spec.get("pre_tokenizer") or {}).get("pretokenizers", [{}])[0]
-    pattern = split.get("pattern", {}).get("Regex", "")
-    return '"\\\\s+"' in norm and split.get("behavior") == "Removed" and bool(split.get("invert")) and " " not in pattern and "\\s" not in pattern.replace("[^\\s", "[^") and all(x.get("normalized") is False and not x["lstrip"] and not x["rstrip"] and " " not in x["content"] for x in spec.get("added_tokens", []))
+    split, *others = (spec.get("pre_tokenizer") or {}).get("pretokenizers") or [{}]
+    proven = split.get("type") == "Split" and split.get("pattern", {}).get("Regex") in PROVEN_PATTERNS and split.get("behavior") == "Removed" and split.get("invert") is True
+    plain = all(x.get("type") == "ByteLevel" and not x.get("add_prefix_space") and x.get("use_regex") is False for x in others)
+    special = all(x.get("normalized") is False and not x["lstrip"] and not x["rstrip"] and not re.search(r"\s", x["content"]) for x in spec.get("added_tokens", []))
+    return proven and plain and special and spec["model"].get("type") == "BPE" and not spec["model"].get("dropout")
 
 
 def tokenizer_digest(path: str) -> bytes:
@@ -147,7 +171,8 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None, id_c
 
     firsts.select("digest", "text").mapInArrow(encode, CACHE_SCHEMA).write.mode("append").parquet(where)
     known = spark.read.schema(CACHE_SCHEMA).parquet(where).where(F.col("tokenizer") == F.lit(version)).groupBy("digest").agg(F.max("n_tokens").alias("n_tokens"))
-    return keyed.join(known, "digest").select(F.col("doc_id").alias(id_col), "n_bytes", "n_tokens")
+    # The text that a third of all rows have is no single task's.
+    return join_spread(keyed, known, "digest", "doc_id").select(F.col("doc_id").alias(id_col), "n_bytes", "n_tokens")
 
 
 def _exists(spark, path: str) -> bool:
