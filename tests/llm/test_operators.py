@@ -302,6 +302,24 @@ def test_pairs_of_terms_count_for_more_than_their_sum():
     assert toxicity.FactorizationMachine(64).fit(rows[:3], [0, 0, 0]).score(rows[0]) < 0.5
 
 
+def test_pairs_without_a_margin_are_learned():
+    """Toxic where exactly one of two terms is present: neither has an odds ratio of its own."""
+    rng = np.random.default_rng(2)
+
+    def made(n):
+        rows, labels = [], []
+        for _ in range(n):
+            a, b = rng.integers(0, 2, 2)
+            rows.append(np.array(sorted({i for i, on in ((3, a), (5, b)) if on} | set(rng.integers(10, 60, 3).tolist())), np.int32))
+            labels.append(int(a != b))
+        return rows, labels
+
+    rows, labels = made(2000)
+    m = toxicity.FactorizationMachine(64, 4).fit(rows, labels, epochs=30)
+    rows, labels = made(500)
+    assert np.mean([(m.score(r) >= 0.5) == y for r, y in zip(rows, labels, strict=True)]) > 0.9
+
+
 def test_scores_of_odd_texts(spark):
     model = toxicity.FactorizationMachine()
     assert {r.score for r in toxicity.score_documents(table(spark), model).collect()} == {0.5}

@@ -331,11 +331,22 @@ def packed_texts(source: DataFrame) -> DataFrame:
     return source.mapInArrow(run, "doc long, sub long, copies long, packed binary")
 
 
+#: Bytes of text whose suffixes one task sorts, at most about; suffixes take about as much room as their text.
+RANGE_BYTES = 48 << 20
+
+
+def hash_ranges(source: DataFrame) -> int:
+    """Hash ranges, so many that the suffixes of each fit a task at any size of the input."""
+    texts = source.agg(F.sum(F.octet_length("text"))).first()[0] or 0
+    least = 2 * max(8, int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    return max(least, -(-texts // RANGE_BYTES))
+
+
 def repeated_spans(source: DataFrame, length: int = 100) -> DataFrame:
     """(doc, sub, start, stop) of repeated bytes in ordered() rows; spans of one document may overlap."""
-    n = max(8, int(source.sparkSession.conf.get("spark.sql.shuffle.partitions")))
-    found = settle(refine_suffixes(initial_buckets(source, length, 2 * n), length, 2 * n), "spans")
-    windows = refine_windows(unroll_windows(found, packed_texts(source), length, 2 * n), length, 2 * n)
+    n = hash_ranges(source)
+    found = settle(refine_suffixes(initial_buckets(source, length, n), length, n), "spans")
+    windows = refine_windows(unroll_windows(found, packed_texts(source), length, n), length, n)
     return found.where("not open").unionByName(windows).select("doc", "sub", "start", "stop")
 
 

@@ -6,8 +6,11 @@ products of the buckets' factors, so that two terms together can count for more
 sum, which additive weights cannot express.
 
 The model learns from a bounded sample of labelled rows (`bound`, none of them held out); only
-bucket numbers reach the driver. Scoring is one pass without a shuffle. A null or empty text has
-no terms and gets the score of the bias; repeated rows get equal scores.
+bucket numbers reach the driver. A bucket has a weight and factors if its own odds ratio, or its interaction
+with another of the PAIR_TERMS most frequent buckets, stands out of chance: a term that matters only beside
+another has factors too. Scoring is one pass without a shuffle. A null or empty text has no terms and gets the
+score of the bias; repeated rows get equal scores; an empty table gives an empty one; without labels, or with one
+label only, all scores are equal.
 """
 
 from __future__ import annotations
@@ -25,6 +28,8 @@ BUCKETS = 1 << 18
 FACTORS = 4
 #: Labelled rows that a model learns from, at most about.
 SAMPLE_ROWS = 12_000
+#: Buckets whose pairs are looked at before the fit, and the standard errors that an interaction must exceed.
+PAIR_TERMS, PAIR_EVIDENCE = 1_000, 6.0
 EDGE = ".,;:!?\"'()[]|*#$%&<>-"
 
 
@@ -47,6 +52,32 @@ def terms(text: str, buckets: int = BUCKETS) -> np.ndarray:
     return np.unique(found).astype(np.int32)
 
 
+def interacting(rows: list[np.ndarray], labels: np.ndarray, seen: np.ndarray, least: int) -> np.ndarray:
+    """Buckets that some other makes matter: the odds ratio of one differs by whether the other is present."""
+    frequent = np.flatnonzero((seen >= least) & (seen <= len(rows) - least))
+    frequent = frequent[np.lexsort((frequent, -seen[frequent]))[:PAIR_TERMS]]
+    place = np.full(len(seen), -1, np.int64)
+    place[frequent] = np.arange(len(frequent))
+    present = np.zeros((len(rows), len(frequent)), np.float32)
+    for i, r in enumerate(rows):
+        at = place[r]
+        present[i, at[at >= 0]] = 1
+    strongest = np.zeros(len(frequent))
+    for lo in range(0, len(frequent), 250):
+        total = var = 0.0
+        for label, sign in ((1, 1), (0, -1)):
+            x = present[labels == label]
+            both = (x[:, lo : lo + 250].T @ x).astype(np.float64)
+            one, other = x[:, lo : lo + 250].sum(0)[:, None].astype(np.float64), x.sum(0)[None, :].astype(np.float64)
+            cells = both + 0.5, one - both + 0.5, other - both + 0.5, len(x) - one - other + both + 0.5
+            total = total + sign * (np.log(cells[0]) + np.log(cells[3]) - np.log(cells[1]) - np.log(cells[2]))
+            var = var + sum(1 / c for c in cells)
+        z = np.abs(total) / np.sqrt(var)
+        z[np.arange(z.shape[0]), np.arange(lo, lo + z.shape[0])] = 0
+        strongest[lo : lo + 250] = z.max(1, initial=0)
+    return frequent[strongest >= PAIR_EVIDENCE]
+
+
 class FactorizationMachine:
     """y = sigmoid(bias + sum w_i + sum_{i<j} <v_i, v_j>) over the buckets present."""
 
@@ -54,11 +85,11 @@ class FactorizationMachine:
         self.bias, self.weights = 0.0, np.zeros(buckets, np.float32)
         self.factors = np.zeros((buckets, factors), np.float32)
 
-    def fit(self, rows: list[np.ndarray], labels, epochs: int = 14, rate: float = 0.05, least: int = 6, evidence: float = 4.0, decay: float = 2e-3, seed: int = 11) -> FactorizationMachine:
+    def fit(self, rows: list[np.ndarray], labels, epochs: int = 14, rate: float = 0.05, least: int = 6, evidence: float = 2.5, decay: float = 1e-2, seed: int = 11) -> FactorizationMachine:
         """Adam on the log loss.
 
         Buckets seen in fewer than `least` rows, or whose log odds ratio is within `evidence`
-        standard errors of none, keep zero weight: else a long text drowns in their noise.
+        standard errors of none and that interact with no other, keep zero weight: else a long text drowns in their noise.
         """
         labels = np.asarray(labels, np.float64)
         if not len(labels) or labels.min() == labels.max():
@@ -69,7 +100,7 @@ class FactorizationMachine:
         a, b = toxic + 0.5, seen - toxic + 0.5
         c, d = labels.sum() - toxic + 0.5, (1 - labels).sum() - (seen - toxic) + 0.5
         z = np.log(a * d / (b * c)) / np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
-        used = np.flatnonzero((seen >= least) & (np.abs(z) >= evidence))
+        used = np.union1d(np.flatnonzero((seen >= least) & (np.abs(z) >= evidence)), interacting(rows, labels, seen, least))
         place = np.full(len(self.weights), -1, np.int64)
         place[used] = np.arange(len(used))
         rows = [p[p >= 0] for p in (place[r] for r in rows)]
