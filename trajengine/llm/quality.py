@@ -1,121 +1,150 @@
 """Quality by compression against dictionaries of good and of bad text.
 
-A zstandard dictionary is built from labelled good texts and another from bad ones. Text like the
-good ones shrinks more with the first; the difference of the two compressed sizes, divided by
-their mean, is the evidence. A text is compressed in blocks of bounded size, so the window of the
-compressor never hides the dictionary, and the sizes are summed over the whole text. What a text
-saves by its own repetitions is the second evidence. A logistic curve fitted on labelled texts
-outside the dictionaries makes them a probability.
-
-The model learns from a bounded sample of labelled rows (`bound`), of each text as much as
-`DICTIONARY_TEXT` bytes. A null or empty text has no evidence and gets the share of good
-labels; repeated rows get equal scores. If one label is missing, that share is every row's score.
+A zstandard dictionary is trained on labelled good texts and another on bad ones. Text like the good ones shrinks
+more with the first; the difference of the two compressed sizes, divided by their mean, is the only evidence.
+A text is compressed in blocks of bounded size, so that its own repetitions count less than the dictionary, and the
+sizes are summed over the whole text. A logistic curve in the evidence, fitted on whole labelled texts outside the
+dictionaries, makes it a probability.
+
+The model learns from a bounded sample of labelled rows (`bound`). Half of them, by a hash of the text, give the
+dictionaries: blocks from all over their texts, chosen by hash, so many that they come to `DICTIONARY_SAMPLE` bytes a label at
+most about. Of the other half only one number for each text reaches the driver.
+
+Defined results: a null or empty text has no evidence and gets the share of good labels; repeated rows get equal
+scores; an empty table gives an empty one. If one label is missing, that share is every row's score; if there is
+too little text for the library to train on, the blocks themselves are the dictionary.
 """
 
 from __future__ import annotations
 
+import zlib
+
 import numpy as np
 import pyarrow as pa
 import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import labelled_sample, texts_of
+from trajengine.llm.common import by_bytes, labelled_sample, mix64, release, settle, texts_of
 
-#: Labelled rows that a model learns from, at most about, and bytes taken of each for the dictionaries.
+#: Labelled rows that a model learns from, at most about.
 SAMPLE_ROWS = 4_000
-DICTIONARY_TEXT = 4_000
+#: Bytes of a dictionary, and bytes of the blocks that it is trained on, at most about.
 DICTIONARY_BYTES = 64_000
-BLOCK = 1_024
+DICTIONARY_SAMPLE = 4_000_000
+BLOCK = 512
+LEVEL = 3
+
+
+def blocks_of(text: str) -> list[bytes]:
+    raw = text.encode()
+    return [raw[i : i + BLOCK] for i in range(0, len(raw), BLOCK)]
+
+
+def chosen_blocks(text: str, share: float) -> list[tuple[int, bytes]]:
+    """(hash, block) of about that share of a text's blocks, from all over it."""
+    blocks = blocks_of(text)
+    at = mix64(np.arange(len(blocks), dtype=np.uint64) + np.uint64(zlib.crc32(text.encode()) << 32))
+    return [(int(at[i]), blocks[i]) for i in np.flatnonzero(at < np.uint64(min(1.0, share) * (2**64 - 2**12)))]
 
 
 class CompressionClassifier:
-    def __init__(self, level: int = 3):
-        self.level = level
-        self.prior, self.good, self.bad = 0.5, b"", b""
-        self.curve: np.ndarray | None = None
-        self.centre: np.ndarray | None = None
+    def __init__(self):
+        self.prior, self.good, self.bad = 0.5, None, None
+        #: Intercept and slope.
+        self.curve: tuple[float, float] | None = None
 
     def fit(self, texts: list[str], labels: list[int]) -> CompressionClassifier:
-        """Even rows build the dictionaries, odd rows the curve."""
+        """From texts at hand: even rows build the dictionaries, odd rows the curve."""
         self.prior = (sum(labels) + 1) / (len(labels) + 2)
-        if not labels or min(labels) == max(labels):
-            return self
-        good, bad = ([x.encode()[:DICTIONARY_TEXT] for x, y in list(zip(texts, labels, strict=True))[::2] if y == k and x] for k in (1, 0))
-        self.good, self.bad = _dictionary(good), _dictionary(bad)
-        rest = list(zip(texts, labels, strict=True))[1::2]
-        x = np.array([self.evidence(t) for t, _ in rest])
-        self._calibrate(x, np.array([y for _, y in rest], float))
-        return self
+        rows = list(zip(texts, labels, strict=True))
+        self.build({k: sorted(b for x, y in rows[::2] if y == k for b in chosen_blocks(x, 1.0)) for k in (0, 1)})
+        return self.calibrate([(self.evidence(x), y) for x, y in rows[1::2] if x])
+
+    def build(self, blocks: dict[int, list[tuple[int, bytes]]]) -> None:
+        """Dictionaries from (hash, block) of each label."""
+        if blocks[0] and blocks[1]:
+            self.good, self.bad = (_dictionary([b for _, b in blocks[k]]) for k in (1, 0))
 
     def _tools(self):
         if "_open" not in self.__dict__:
-            make = lambda d: zstandard.ZstdCompressor(level=self.level, dict_data=zstandard.ZstdCompressionDict(d, dict_type=zstandard.DICT_TYPE_RAWCONTENT) if d else None, write_content_size=False, write_dict_id=False).compress
-            self._open = make(self.good), make(self.bad), zstandard.ZstdCompressor(level=self.level, write_content_size=False).compress
+            make = lambda d: zstandard.ZstdCompressor(level=LEVEL, dict_data=zstandard.ZstdCompressionDict(d), write_checksum=False, write_content_size=False, write_dict_id=False).compress
+            self._open = make(self.good), make(self.bad)
         return self._open
 
     def __getstate__(self):
         return {k: v for k, v in self.__dict__.items() if k != "_open"}
 
-    def evidence(self, text: str) -> tuple[float, float, float]:
-        """Normalised difference of the compressed sizes; bytes left by each of bytes given; by the text alone."""
-        raw = text.encode()
-        if not raw:
-            return 0.0, 1.0, 1.0
-        good, bad, alone = self._tools()
-        blocks = [raw[i : i + BLOCK] for i in range(0, len(raw), BLOCK)]
+    def evidence(self, text: str) -> float:
+        """Normalised difference of the compressed sizes, above 0 where the good dictionary serves better."""
+        if self.good is None or not text:
+            return 0.0
+        good, bad = self._tools()
+        blocks = blocks_of(text)
         a, b = sum(len(good(x)) for x in blocks), sum(len(bad(x)) for x in blocks)
-        return 2 * (b - a) / (a + b), min(a, b) / len(raw), len(alone(raw)) / len(raw)
-
-    def _design(self, x: np.ndarray) -> np.ndarray:
-        z = (x - self.centre[0]) / self.centre[1]
-        return np.column_stack([np.ones(len(z)), z, z**2, z[:, :1] * z[:, 1:]])
+        return 2 * (b - a) / (a + b)
 
-    def _calibrate(self, x: np.ndarray, y: np.ndarray, rounds: int = 40) -> None:
-        """Logistic regression by Newton's method, with a small ridge."""
-        self.centre = np.array([x.mean(0), x.std(0) + 1e-6])
-        d = self._design(x)
-        beta = np.zeros(d.shape[1])
+    def calibrate(self, rows: list[tuple[float, int]], rounds: int = 60) -> CompressionClassifier:
+        """Logistic regression of the label on the evidence by Newton's method, with a small ridge."""
+        y = np.array([y for _, y in rows], float)
+        if self.good is None or not len(y) or y.min() == y.max():
+            return self
+        x = np.array([x for x, _ in rows])
+        centre, scale = x.mean(), x.std() + 1e-9
+        d = np.column_stack([np.ones(len(x)), (x - centre) / scale])
+        beta = np.zeros(2)
         for _ in range(rounds):
             p = 1 / (1 + np.exp(-np.clip(d @ beta, -30, 30)))
-            step = np.linalg.solve((d * (p * (1 - p) + 1e-6)[:, None]).T @ d + 0.5 * np.eye(len(beta)), d.T @ (y - p) - 0.5 * beta)
+            step = np.linalg.solve((d * (p * (1 - p) + 1e-6)[:, None]).T @ d + 0.5 * np.eye(2), d.T @ (y - p) - 0.5 * beta)
             beta += np.clip(step, -2, 2)
-            if np.abs(step).max() < 1e-7:
+            if np.abs(step).max() < 1e-8:
                 break
-        self.curve = beta
+        self.curve = float(beta[0] - beta[1] * centre / scale), float(beta[1] / scale)
+        return self
 
     def score(self, text: str) -> float:
         if self.curve is None or not text:
             return float(self.prior)
-        z = self._design(np.array([self.evidence(text)]))[0] @ self.curve
+        z = self.curve[0] + self.curve[1] * self.evidence(text)
         return float(1 / (1 + np.exp(-np.clip(z, -30, 30))))
 
 
-def _dictionary(samples: list[bytes]) -> bytes:
-    """A trained dictionary's content, or the samples' ends where there are too few to train on."""
-    joined = b"\n".join(samples)
-    if len(samples) < 50 or len(joined) < 4 * DICTIONARY_BYTES:
-        return joined[-DICTIONARY_BYTES:]
-    cut = [s[i : i + BLOCK] for s in samples for i in range(0, len(s), BLOCK)]
+def _dictionary(blocks: list[bytes]) -> bytes:
     try:
-        return zstandard.train_dictionary(DICTIONARY_BYTES, cut, k=200, d=8).as_bytes()
+        return zstandard.train_dictionary(DICTIONARY_BYTES, blocks, k=200, d=8).as_bytes()
     except zstandard.ZstdError:
-        return joined[-DICTIONARY_BYTES:]
+        return b"".join(blocks)[:DICTIONARY_BYTES]
 
 
 def learn(docs: DataFrame, labels: DataFrame, bound: int = SAMPLE_ROWS, label: str = "quality") -> CompressionClassifier:
-    """Fits on rows of (doc_id, text) with a label; texts are cut to what the fit may use before they are collected."""
-    most = 4 * DICTIONARY_TEXT
-    sample = labelled_sample(docs, labels, label, bound, 6)
-    rows = sample.select(F.when(F.length("text") > most, F.substring("text", 1, most)).otherwise(F.col("text")).alias("text"), "label").collect()
-    rows.sort(key=lambda r: (hash_order(r["text"]), r["text"], r["label"]))
-    return CompressionClassifier().fit([r["text"] for r in rows], [r["label"] for r in rows])
-
-
-def hash_order(text: str) -> int:
-    import zlib
-
-    return zlib.crc32(text.encode())
+    """Fits on rows of (doc_id, text) with a label; compressing runs on the executors."""
+    teaches = (F.pmod(F.xxhash64("text", F.lit(6)), F.lit(2)) == 0).alias("teaches")
+    sample = settle(labelled_sample(docs, labels, label, bound, 6).select("text", "label", teaches), "sample")
+    sums = sample.groupBy("label").agg(F.count(F.lit(1)).alias("n"), F.sum(F.when(F.col("teaches"), F.octet_length("text"))).alias("size")).collect()
+    model = CompressionClassifier()
+    n = {r["label"]: r["n"] for r in sums}
+    model.prior = (n.get(1, 0) + 1) / (sum(n.values()) + 2)
+    share = {r["label"]: DICTIONARY_SAMPLE / max(r["size"] or 0, 1) for r in sums}
+
+    def cut(batches):
+        for b in by_bytes(batches, 0):
+            rows = [(y, h, block) for text, y in zip(texts_of(b.column(0)), b.column(1).to_pylist(), strict=True) for h, block in chosen_blocks(text, share[y])]
+            yield pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.int32()), pa.array([r[1] >> 1 for r in rows], pa.int64()), pa.array([r[2] for r in rows], pa.binary())], ["label", "h", "block"])
+
+    found: dict[int, list] = {0: [], 1: []}
+    for r in sample.where("teaches").select("text", "label").mapInArrow(cut, "label int, h long, block binary").collect():
+        found[r["label"]].append((r["h"], bytes(r["block"])))
+    model.build({k: sorted(v) for k, v in found.items()})
+
+    def weigh(batches):
+        for b in by_bytes(batches, 0):
+            yield pa.RecordBatch.from_arrays([b.column(1), pa.array([model.evidence(t) for t in texts_of(b.column(0))], pa.float64())], ["label", "x"])
+
+    if model.good is not None:
+        rows = sample.where("not teaches and text <> ''").select("text", "label").mapInArrow(weigh, "label int, x double").collect()
+        model.calibrate(sorted((r["x"], r["label"]) for r in rows))
+    release(sample)
+    return model
 
 
 def score_documents(docs: DataFrame, model: CompressionClassifier, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -124,7 +153,7 @@ def score_documents(docs: DataFrame, model: CompressionClassifier, id_col: str =
 
     def run(batches):
         m = shipped.value
-        for b in batches:
+        for b in by_bytes(batches):
             out = [m.score(t) for t in texts_of(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], [b.schema.names[0], "score"])
 
