@@ -374,6 +374,38 @@ def test_pseudonyms(spark):
     assert other != a
 
 
+def test_pseudonyms_of_other_formats(spark):
+    """IBANs with letters, dates in m/d/y and before 1904, case and short addresses; rows with clashing names."""
+    rows = [(1, "iban FR14 2004 1010 0505 0001 3M02 606 and MT84MALT011000012345MTLCAST001S."), (2, "met 03/25/1990, born 1899-01-02, 2210-05-06 or 31.12.1750"), (3, "to Anna.Bell@Example.org and anna.bell@Example.org, a@b.de"), (4, "x" * 200_000 + " 10.20.30.40"), (5, None), (6, "")]
+    df = spark.createDataFrame([*rows, rows[1]], "doc_id long, text string").withColumns({c: F.lit(7) for c in ("n", "found", "new", "copies")})
+    out = pii.pseudonymise(df, "k", count_col="changed").collect()
+    got = {r.doc_id: r for r in out}
+    assert len(out) == 7 and len({r.text for r in out if r.doc_id == 2}) == 1 and all(r.n == 7 for r in out)
+    assert {i: got[i].changed for i in range(1, 7)} == {1: 2, 2: 4, 3: 3, 4: 1, 5: 0, 6: 0} and got[5].text is None
+    for text, old in ((got[1].text, rows[0][1]), (got[2].text, rows[1][1])):
+        assert re.sub(r"\d", "#", text) == re.sub(r"\d", "#", old)
+    for iban in (x.replace(" ", "").rstrip(".") for x in re.findall(r"FR[\w ]+606|FR[\d\w ]+(?= and)|MT\w+", got[1].text)):
+        assert int("".join(str(int(c, 36)) for c in iban[4:] + iban[:4])) % 97 == 1
+    month, day, year = map(int, re.search(r"met (\d\d)/(\d\d)/(\d{4})", got[2].text).groups())
+    assert month <= 12 < day and 1904 <= year <= 2095
+    assert "1899" not in got[2].text and "2210-05-06" not in got[2].text and "31.12.1750" not in got[2].text
+    upper, lower, short = re.findall(r"\S+@\S+?(?=[ ,]|$)", got[3].text)
+    assert upper.lower() == lower.lower() and upper[0].isupper() and lower != "anna.bell@Example.org" and short != "a@b.de"
+    assert got[4].text.startswith("x" * 200_000 + " 10.") and pii.pseudonymise(df.limit(0), "k").count() == 0
+
+
+def test_dates_and_addresses_are_permuted(spark):
+    days = spark.sql("SELECT date_format(d, 'yyyy-MM-dd') AS d FROM (SELECT explode(sequence(DATE'1890-01-01', DATE'1912-12-31')) AS d)")
+    got = [r.v for r in days.select(pii.pseudonym(F.col("d"), "k").alias("v")).collect()]
+    assert len(set(got)) == len(got) and all(re.fullmatch(r"\d{4}-\d\d-\d\d", x) for x in got)
+    american = spark.sql("SELECT date_format(d, 'MM/dd/yyyy') AS d FROM (SELECT explode(sequence(DATE'1990-01-01', DATE'1995-12-31')) AS d) WHERE day(d) > 12")
+    got = [r.v for r in american.select(pii.pseudonym(F.col("d"), "k").alias("v")).collect()]
+    assert len(set(got)) == len(got) and all(int(x[:2]) <= 12 < int(x[3:5]) for x in got)
+    pairs = spark.createDataFrame([(f"{a}{b}{n}@x.org",) for a in "abcdefghijklmnopqrstuvwxyz" for b in "abcdefghijklmnopqrstuvwxyz" for n in range(3)], "d string")
+    got = [r.v for r in pairs.select(pii.pseudonym(F.col("d"), "k").alias("v")).collect()]
+    assert len(set(got)) == len(got) and all(re.fullmatch(r"[a-z]{2}\d@x\.org", x) for x in got)
+
+
 def test_feistel_is_a_permutation(spark):
     n, m = 37, 11
     df = spark.range(n * m).select(pii.feistel(F.col("id"), n, m, pii._keys("k", "t")).alias("v"))

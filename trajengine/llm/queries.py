@@ -8,12 +8,17 @@ from pyspark.sql import functions as F
 from trajengine.llm import bpe, fingerprint, mixing, neardup, pii, quality, rules, suffix_dedup, token_counts, toxicity
 from trajengine.llm.common import held_out, table
 
+#: The secret of the registered queries where the session names none; real data need their own.
 PII_KEY = "trajengine-demo-key"
 
 
+def pii_key(spark: SparkSession) -> str:
+    return spark.conf.get("spark.trajengine.pii.key", PII_KEY)
+
+
 def op1_pseudonyms(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
-    return pii.pseudonymise(docs, PII_KEY, count_col="n_replaced")
+    return pii.pseudonymise(docs, pii_key(spark), count_col="n_replaced")
 
 
 def op2_byte_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
