@@ -421,19 +421,23 @@ def test_rates_meet_the_targets(spark):
     rows.append((400, 0, 1.0, 0.0, 0.0))
     df = spark.createDataFrame(rows, "doc_id long, n_tokens long, p_good double, p_poor double, p_toxic double")
     targets = {"good": 0.7, "poor": 0.25, "toxic": 0.05}
-    steps = mixing.fit_rates(df.cache(), targets, rounds=12, tolerance=1e-6)
-    got = df.withColumn("rate", mixing.rate_column(steps)).collect()
+    g, residual = mixing.fit_rates(df.cache(), targets)
+    got = df.withColumn("rate", mixing.rate_column(g)).collect()
     n = np.array([r.n_tokens for r in got], float)
     p = np.array([[r.p_good, r.p_poor, r.p_toxic] for r in got])
     rate = np.array([r.rate for r in got])
-    assert (rate >= 0).all()
-    assert np.allclose((rate * n) @ p / n.sum(), [0.7, 0.25, 0.05], atol=0.05)
-    # The same descent in numpy.
-    r = np.ones(len(n))
-    g = np.linalg.inv((p * n[:, None]).T @ p)
-    for _ in steps:
-        r = np.maximum(0, r - p @ (g @ ((r * n) @ p - n.sum() * np.array([0.7, 0.25, 0.05]))))
-    assert np.allclose(r, rate, atol=1e-5)
+    assert (rate >= 0).all() and max(map(abs, residual.values())) < 1e-4
+    assert np.allclose((rate * n) @ p / n.sum(), [0.7, 0.25, 0.05], atol=2e-3)
+    # Plain projected gradient, without the scaling, in numpy.
+    h = np.zeros(3)
+    for _ in range(20_000):
+        r = np.maximum(0, 1 - p @ h)
+        h += (0.5 / n.sum()) * ((r * n) @ p - n.sum() * np.array([0.7, 0.25, 0.05]))
+    assert np.allclose(r, rate, atol=1e-3)
+    # With a least rate for the good ones and a most for all.
+    g, residual = mixing.fit_rates(df, {"good": 0.7, "poor": 0.3}, 0.55, most=2.0, keep=0.9)
+    got = df.withColumn("rate", mixing.rate_column(g, 2.0, 0.9)).collect()
+    assert max(map(abs, residual.values())) < 1e-4 and all((r.rate >= 1 or r.p_good < 0.9) and r.rate <= 2 for r in got)
 
 
 def test_posteriors_and_rows_by_rate(spark, sf):
@@ -442,6 +446,9 @@ def test_posteriors_and_rows_by_rate(spark, sf):
     rows = rates.join(labels, "doc_id").collect()
     assert all(abs(r.p_good + r.p_poor + r.p_toxic - 1) < 1e-6 for r in rows)
     assert auc([r.quality for r in rows if not r.toxic], [r.p_good for r in rows if not r.toxic]) > 0.85
+    # Calibrated: expected shares of documents are near those of the labels.
+    for domain, share in (("good", np.mean([r.quality and not r.toxic for r in rows])), ("toxic", np.mean([r.toxic for r in rows]))):
+        assert abs(np.mean([r[f"p_{domain}"] for r in rows]) - share) < 0.08
     odd = mixing.document_rates(table(spark), labels, labelled=docs)
     assert odd.count() == len(TEXTS) and odd.where("n_tokens = 0").count() == 3
     assert mixing.document_rates(docs.limit(0), labels.limit(0)).count() == 0

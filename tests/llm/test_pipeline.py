@@ -43,10 +43,10 @@ def test_stages(spark, sf):
     assert hidden
 
     four = stage["mixing"](spark, three, sf).cache()
-    rates = mixing.document_rates(three, labels, poor_factor=corpus_pipeline.POOR_FACTOR, budget=corpus_pipeline.BUDGET, most=corpus_pipeline.MOST)
-    copies = {r.doc_id: r.rate for r in rates.collect()}
+    rates = mixing.document_rates(three, labels, targets=corpus_pipeline.WEIGHTS, budget=corpus_pipeline.BUDGET, most=corpus_pipeline.MOST, keep=corpus_pipeline.KEEP).collect()
+    copies, good = {r.doc_id: r.rate for r in rates}, {r.doc_id for r in rates if r.p_good >= corpus_pipeline.KEEP}
     got = ids(four)
-    assert sum(i in set(got) for i in copies) > 0.95 * len(copies)
+    assert good and good <= set(got)
     assert four.columns == docs.columns and all(int(copies[i]) <= got.count(i) <= int(copies[i]) + 1 for i in copies)
 
     five = stage["tokens"](spark, four, sf).collect()

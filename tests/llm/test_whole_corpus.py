@@ -29,7 +29,7 @@ def test_document_rates_meet_the_targets(spark, targets, most, monkeypatch):
 def test_targets_that_cannot_be_met_are_reported(spark):
     df = spark.createDataFrame([(10, 1.0, 0.0, 0.0), (10, 0.5, 0.5, 0.0)], "n_tokens long, p_good double, p_poor double, p_toxic double")
     with pytest.warns(UserWarning, match="targets not met"):
-        _, residual = mixing.exact_rates(df, {"good": 0.5, "toxic": 0.5})
+        _, residual = mixing.fit_rates(df, {"good": 0.5, "toxic": 0.5})
     assert residual["toxic"] == pytest.approx(-0.5) and abs(residual["good"]) < 1e-4
 
 
