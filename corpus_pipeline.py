@@ -7,11 +7,11 @@ from pyspark.sql import DataFrame, SparkSession
 
 from trajengine.llm import bpe, mixing, neardup, pii, toxicity
 from trajengine.llm.common import settle, table
-from trajengine.llm.queries import PII_KEY
+from trajengine.llm.queries import pii_key
 
-#: The mixing stage takes a tenth of the expected share of poor tokens away, of a budget a little above the tokens
-#: there are, so that good documents stay; no document is repeated more than twice.
-POOR_FACTOR, BUDGET, MOST = 0.9, 1.05, 2.0
+#: Target weights of the mixing stage, whatever the input's mixture is. Of documents that are good with a posterior of
+#: KEEP or more none goes; the budget is the one that leaves the good tokens as many as they are.
+WEIGHTS, BUDGET, MOST, KEEP = {"good": 0.95, "poor": 0.05}, "good", 2.0, 0.5
 
 
 def drop_toxic(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -26,12 +26,12 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def hide_personal_values(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal numbers, dates and addresses become pseudonyms; n_chars stays that of the source."""
-    return pii.pseudonymise(docs, PII_KEY)
+    return pii.pseudonymise(docs, pii_key(spark))
 
 
 def mix_domains(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Rows are left out or repeated by the rates that meet the targets."""
-    return mixing.apply_rates(docs, mixing.document_rates(docs, table(spark, sf_dir, "labels"), poor_factor=POOR_FACTOR, budget=BUDGET, most=MOST))
+    """Rows are left out or repeated by the rates that meet the target weights."""
+    return mixing.apply_rates(docs, mixing.document_rates(docs, table(spark, sf_dir, "labels"), targets=WEIGHTS, budget=BUDGET, most=MOST, keep=KEEP))
 
 
 def tokenise(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
