@@ -30,7 +30,7 @@ import regex
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import by_bytes, texts_of
+from trajengine.llm.common import small_batches, texts_of, together
 
 #: Characters with the Unicode property White_Space (fixed values).
 WHITE = "\t-\r \\x85\\xa0\\u1680\\u2000-\\u200a\\u2028\\u2029\\u202f\\u205f\\u3000"
@@ -40,11 +40,11 @@ NARROW = "\x00-\u024f\u2010-\u2027\u2030-\u205e\u20ac"
 LETTERS = "A-Za-z\xaa\xb5\xba\xc0-\xd6\xd8-\xf6\xf8-\u024f"
 NUMBERS = "0-9\xb2\xb3\xb9\xbc-\xbe"
 #: A worker remembers the ids of so many pre-tokens, in each of two generations, none longer than CACHE_CHARS.
-CACHE_ENTRIES = 300_000
+CACHE_ENTRIES = 100_000
 CACHE_CHARS = 64
 #: Characters of text that are encoded together, and bytes of pre-tokens that share a queue.
-BLOCK_CHARS = 3_000_000
-QUEUE_BYTES = 2_000_000
+BLOCK_CHARS = 2_000_000
+QUEUE_BYTES = 1_000_000
 #: A pre-token of more bytes has a queue of its own.
 LONG_BYTES = 256
 #: Ranks that a shared queue takes at a time, as a power of two.
@@ -458,7 +458,7 @@ def encode_documents(docs: DataFrame, path: str, pattern: str, keep_ids: bool =
 
     def run(batches):
         bpe = tokenizer(path, pattern)
-        for b in by_bytes(batches, 1, 3 * BLOCK_CHARS):
+        for b in together(batches, 1, BLOCK_CHARS):
             columns = [b.column(0)], [], [], [], []
             for data in bpe.encode_packed_all(texts_of(b.column(1))):
                 ids = unpacked(data)
@@ -472,7 +472,7 @@ def encode_documents(docs: DataFrame, path: str, pattern: str, keep_ids: bool =
             use = [0, 1, 2, 3, 4] if keep_ids else [0, 2, 3, 4]
             yield pa.RecordBatch.from_arrays([arrays[i] for i in use], [names[i] for i in use])
 
-    source = docs.select(F.col(id_col), F.col(text_col))
+    source = small_batches(docs).select(F.col(id_col), F.col(text_col))
     kind = source.schema[0].dataType.simpleString()
     ids = "ids array<int>, " if keep_ids else ""
     return source.mapInArrow(run, f"`{id_col}` {kind}, {ids}n_tokens long, ids_sha256 string, decoded_sha256 string")
@@ -487,5 +487,5 @@ def decode_documents(encoded: DataFrame, path: str, pattern: str, id_col: str =
             out = [bpe.decode(x or ()) for x in b.column(1).to_pylist()]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.binary())], [b.schema.names[0], "decoded"])
 
-    source = encoded.select(F.col(id_col), "ids")
+    source = small_batches(encoded).select(F.col(id_col), "ids")
     return source.mapInArrow(run, f"`{id_col}` {source.schema[0].dataType.simpleString()}, decoded binary")

@@ -85,7 +85,7 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, bound: int,
     Only the ids of the sample are broadcast; `bound` limits them.
     """
     known = labels.where(F.col(label).isNotNull() & F.col("doc_id").isNotNull()).where(~held_out(F.col("doc_id"))).select("doc_id", F.col(label).cast("int").alias("label"))
-    total = known.count()
+    total = small_batches(known).count()
     if total > bound:
         span = 1 << 30
         known = known.where(F.pmod(F.xxhash64("doc_id", F.lit(salt)), F.lit(span)) < int(span * bound / total))
@@ -96,6 +96,18 @@ def labelled_sample(docs: DataFrame, labels: DataFrame, label: str, bound: int,
 LOWER_ASCII = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
 
 
+#: Rows of an Arrow batch, so that a batch of texts and its copies are small on both sides.
+BATCH_ROWS = 1_000
+
+
+def small_batches(df: DataFrame) -> DataFrame:
+    """df; the session's Arrow batches are bounded by BATCH_ROWS from here on, if they were larger."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    if not 0 < int(df.sparkSession.conf.get(name)) <= BATCH_ROWS:
+        df.sparkSession.conf.set(name, str(BATCH_ROWS))
+    return df
+
+
 #: Bytes of text that a Python worker turns into objects at a time; one text may be longer by itself.
 BATCH_BYTES = 4 << 20
 
@@ -112,6 +124,23 @@ def by_bytes(batches, column: int = 1, most: int = BATCH_BYTES):
             yield b.slice(lo, hi - lo)
 
 
+def together(batches, column: int = 1, most: int = BATCH_BYTES):
+    """Small batches joined up to about `most` bytes, and large ones cut as by_bytes() does."""
+    held, size = [], 0
+    for b in by_bytes(batches, column, most):
+        if held and size + b.nbytes > most:
+            yield _joined(held)
+            held, size = [], 0
+        held.append(b)
+        size += b.nbytes
+    if held:
+        yield _joined(held)
+
+
+def _joined(batches: list[pa.RecordBatch]) -> pa.RecordBatch:
+    return batches[0] if len(batches) == 1 else pa.concat_batches(batches)
+
+
 def texts_of(column: pa.Array) -> list[str]:
     return ["" if x is None else x for x in column.to_pylist()]
 
@@ -135,7 +164,7 @@ def _squeeze(batches):
 
 def squeezed(docs: DataFrame) -> DataFrame:
     """(doc_id, packed): whole texts, compressed before they are shuffled."""
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_squeeze, "doc_id long, packed binary")
+    return small_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(_squeeze, "doc_id long, packed binary")
 
 
 def unsqueeze(data: bytes) -> bytes:

@@ -35,7 +35,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import BATCH_BYTES, LOWER_ASCII, by_bytes, join_spread, mix64, release, settle, squeezed, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, LOWER_ASCII, by_bytes, join_spread, mix64, release, settle, small_batches, squeezed, unsqueeze
 
 BANDS, ROWS = 32, 5
 REGISTERS = BANDS * ROWS
@@ -167,7 +167,7 @@ def sketches(docs: DataFrame, width: int) -> DataFrame:
             kinds = [pa.int64(), pa.binary(), pa.binary(), pa.list_(pa.int64()), pa.list_(pa.int64())]
             yield pa.RecordBatch.from_arrays([b.column(0), *(pa.array(c, k) for c, k in zip(columns, kinds, strict=True))], ["doc_id", "n_shingles", "digest", "sketch", "bands", "parity"])
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, sketch binary, bands array<long>, parity array<long>")
+    return small_batches(docs).select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_shingles long, digest binary, sketch binary, bands array<long>, parity array<long>")
 
 
 def confirm(pairs: DataFrame, bodies: DataFrame, width: int, percent: int) -> DataFrame:

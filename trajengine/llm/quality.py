@@ -25,7 +25,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import by_bytes, labelled_sample, mix64, release, settle, texts_of
+from trajengine.llm.common import by_bytes, labelled_sample, mix64, release, settle, small_batches, texts_of
 
 #: Labelled rows that a model learns from, at most about.
 SAMPLE_ROWS = 4_000
@@ -157,5 +157,5 @@ def score_documents(docs: DataFrame, model: CompressionClassifier, id_col: str =
             out = [m.score(t) for t in texts_of(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], [b.schema.names[0], "score"])
 
-    source = docs.select(F.col(id_col), F.col(text_col))
+    source = small_batches(docs).select(F.col(id_col), F.col(text_col))
     return source.mapInArrow(run, f"`{id_col}` {source.schema[0].dataType.simpleString()}, score double")

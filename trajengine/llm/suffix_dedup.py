@@ -30,7 +30,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import BATCH_BYTES, by_bytes, mix64, settle, unsqueeze
+from trajengine.llm.common import BATCH_BYTES, by_bytes, mix64, settle, small_batches, unsqueeze
 
 GRAM = 32
 BASE = 0x9E3779B97F4A7C15
@@ -303,7 +303,7 @@ NO_ID = -(1 << 62)
 
 def ordered(docs: DataFrame) -> DataFrame:
     """(doc, sub, copies, text): each distinct row of (doc_id, text) with its place; only ids that several rows share, or null, need a sort."""
-    rows = docs.select(F.col("doc_id").cast("long").alias("id"), F.coalesce("text", F.lit("")).alias("text"))
+    rows = small_batches(docs).select(F.col("doc_id").cast("long").alias("id"), F.coalesce("text", F.lit("")).alias("text"))
     shared = settle(rows.groupBy("id").agg(F.count(F.lit(1)).alias("n")).where("n > 1 or id is null").select(F.col("id").alias("shared")), "shared")
     one = F.lit(1).cast("long").alias("copies")
     if shared.isEmpty():

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import by_bytes, join_spread, new_path, settle, texts_of
+from trajengine.llm.common import join_spread, new_path, settle, small_batches, texts_of, together
 
 CACHE_SCHEMA = "digest binary, tokenizer binary, n_tokens long"
 #: A worker remembers the counts of so many chunks in each of two generations.
@@ -151,7 +151,7 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None, id_c
     spark = docs.sparkSession
     collapse, version = drops_white_space(path), tokenizer_digest(path)
     where = cache_path or new_path(spark, "token-cache")
-    source = docs.select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
+    source = small_batches(docs).select(F.col(id_col).alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("text"))
     keyed = settle(source.select("doc_id", F.octet_length("text").cast("long").alias("n_bytes"), content_digest(F.col("text"), collapse).alias("digest")), "digests")
     if cache_path is None or not _exists(spark, where):
         spark.createDataFrame([], CACHE_SCHEMA).write.parquet(where)
@@ -163,7 +163,7 @@ def count_tokens(docs: DataFrame, path: str, cache_path: str | None = None, id_c
         if path not in _OPEN:
             _OPEN[path] = Counter(path)
         seen: set[bytes] = set()  # rows that repeat an id meet in one task
-        for b in by_bytes(batches):
+        for b in together(batches):
             fresh = [not (d in seen or seen.add(d)) for d in b.column("digest").to_pylist()]
             b = b.filter(pa.array(fresh, pa.bool_()))
             n = _OPEN[path].counts(texts_of(b.column("text")))

@@ -22,14 +22,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.llm.common import by_bytes, labelled_sample, texts_of
+from trajengine.llm.common import by_bytes, labelled_sample, small_batches, texts_of
 
 BUCKETS = 1 << 18
 FACTORS = 4
 #: Labelled rows that a model learns from, at most about.
 SAMPLE_ROWS = 12_000
 #: Buckets whose pairs are looked at before the fit, and the standard errors that an interaction must exceed.
-PAIR_TERMS, PAIR_EVIDENCE = 1_000, 6.0
+PAIR_TERMS, PAIR_EVIDENCE = 400, 6.0
 EDGE = ".,;:!?\"'()[]|*#$%&<>-"
 
 
@@ -59,14 +59,16 @@ def interacting(rows: list[np.ndarray], labels: np.ndarray, seen: np.ndarray, le
     place = np.full(len(seen), -1, np.int64)
     place[frequent] = np.arange(len(frequent))
     present = np.zeros((len(rows), len(frequent)), np.float32)
-    for i, r in enumerate(rows):
-        at = place[r]
+    order = np.argsort(labels, kind="stable")
+    for i, at in enumerate(order):
+        at = place[rows[at]]
         present[i, at[at >= 0]] = 1
+    first = int((labels == 0).sum())
     strongest = np.zeros(len(frequent))
     for lo in range(0, len(frequent), 250):
         total = var = 0.0
         for label, sign in ((1, 1), (0, -1)):
-            x = present[labels == label]
+            x = present[first:] if label else present[:first]
             both = (x[:, lo : lo + 250].T @ x).astype(np.float64)
             one, other = x[:, lo : lo + 250].sum(0)[:, None].astype(np.float64), x.sum(0)[None, :].astype(np.float64)
             cells = both + 0.5, one - both + 0.5, other - both + 0.5, len(x) - one - other + both + 0.5
@@ -153,9 +155,9 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = SAMPLE_ROWS, label: s
             out = [terms(t).tobytes() for t in texts_of(b.column("text"))]
             yield pa.RecordBatch.from_arrays([b.column("label"), pa.array(out, pa.binary())], ["label", "terms"])
 
-    rows = labelled_sample(docs, labels, label, bound, 4).select("text", "label").mapInArrow(hashed, "label int, terms binary").collect()
-    rows.sort(key=lambda r: (r["label"], bytes(r["terms"])))
-    return FactorizationMachine().fit([np.frombuffer(r["terms"], np.int32) for r in rows], [r["label"] for r in rows])
+    rows = labelled_sample(docs, labels, label, bound, 4).select("text", "label").mapInArrow(hashed, "label int, terms binary").toArrow()
+    rows = sorted(zip(rows["label"].to_pylist(), rows["terms"].to_pylist(), strict=True))
+    return FactorizationMachine().fit([np.frombuffer(x, np.int32) for _, x in rows], [y for y, _ in rows])
 
 
 def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -168,7 +170,7 @@ def score_documents(docs: DataFrame, model: FactorizationMachine, id_col: str =
             out = [machine.score(terms(t)) for t in texts_of(b.column(1))]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(out, pa.float64())], [b.schema.names[0], "score"])
 
-    source = docs.select(F.col(id_col), F.col(text_col))
+    source = small_batches(docs).select(F.col(id_col), F.col(text_col))
     return source.mapInArrow(run, f"`{id_col}` {source.schema[0].dataType.simpleString()}, score double")
 
 
@@ -182,4 +184,4 @@ def keep_clean(docs: DataFrame, model: FactorizationMachine, threshold: float =
         for b in by_bytes(batches, at):
             yield b.filter(pa.array([machine.score(terms(t)) < threshold for t in texts_of(b.column(at))], pa.bool_()))
 
-    return docs.mapInArrow(run, docs.schema)
+    return small_batches(docs).mapInArrow(run, docs.schema)
