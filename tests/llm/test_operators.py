@@ -169,8 +169,8 @@ def test_template_of_unlinked_documents_makes_no_pairs(spark):
     rows += [(2000, rows[7][1] + " more words here"), (2001, rows[7][1].replace("t3 ", "changed "))]
     got = {r.doc_id: (r.n_shingles, r.component_id, r.kept) for r in neardup.near_duplicates(table(spark, rows, 4), 4, 80).collect()}
     assert got == jaccard_components(rows, 4, 80) and got[2000][1] == got[2001][1] == 7
-    bodies = neardup.squeezed(table(spark, rows, 4)).withColumn("n", F.lit(167).cast("long")).select("doc_id", "n", "packed")
-    pairs = neardup.open_pairs(spark.createDataFrame([(i, i) for i, _ in rows], "doc_id long, part long"), bodies, 4, 80)
+    sizes = neardup.sketches(table(spark, rows, 4), 4).withColumnRenamed("n_shingles", "n").select("doc_id", "n", "parity")
+    pairs = neardup.open_pairs(spark.createDataFrame([(i, i) for i, _ in rows], "doc_id long, part long"), neardup.squeezed(table(spark, rows, 4)), sizes, 4, 80)
     found = {(r.a, r.b) for r in pairs.collect()}
     assert {(7, 2000), (7, 2001), (2000, 2001)} <= found and len(found) < 20
 

@@ -47,7 +47,7 @@ EMPTY = np.uint16(0xFFFF)
 #: Members that share one copy of the document they are compared with.
 CHUNK = 64
 #: Cells of the histogram that orders shingles, as a power of two, and members of one shingle that meet in one chunk.
-COUNT_BITS = 20
+COUNT_BITS = 18
 PREFIX_CHUNK = 256
 
 _PROBES = np.stack([mix64(np.arange(REGISTERS, dtype=np.uint64) + np.uint64(1000 * (t + 1))) % np.uint64(REGISTERS) for t in range(12)]).astype(np.intp)
@@ -229,30 +229,33 @@ def prefix(hashes: np.ndarray, counts: np.ndarray, percent: int) -> np.ndarray:
     return hashes[np.lexsort((hashes, counts[hashes & np.uint64((1 << COUNT_BITS) - 1)]))[:size]]
 
 
-def open_pairs(members: DataFrame, bodies: DataFrame, width: int, percent: int) -> DataFrame:
+def open_pairs(members: DataFrame, bodies: DataFrame, sizes: DataFrame, width: int, percent: int) -> DataFrame:
     """(a, b): pairs that may reach the threshold among members (doc_id, part) of different parts; none that does is missing.
 
-    bodies has (doc_id, n, packed).
+    bodies has (doc_id, packed), sizes (doc_id, n, parity).
     """
-    placed = settle(bodies.join(members.hint("shuffle_hash"), "doc_id").select("doc_id", "part", "n", "packed"), "open-bodies")
+    placed = settle(bodies.join(members.hint("shuffle_hash"), "doc_id").select("doc_id", "part", "packed"), "open-bodies")
     counts = placed.sparkSession.sparkContext.broadcast(shingle_counts(placed, width))
 
     def run(batches):
-        for b in by_bytes(batches, 3, BATCH_BYTES // 4):
-            columns = [b.column(i).to_numpy(zero_copy_only=False) for i in range(3)]
-            found = [prefix(shingle_set(unsqueeze(p), width), counts.value, percent) for p in b.column(3).to_pylist()]
+        for b in by_bytes(batches, 2, BATCH_BYTES // 4):
+            columns = [b.column(i).to_numpy(zero_copy_only=False) for i in range(2)]
+            found = [prefix(shingle_set(unsqueeze(p), width), counts.value, percent) for p in b.column(2).to_pylist()]
             size = [len(x) for x in found]
             hashes = np.concatenate(found).view(np.int64) if found else np.zeros(0, np.int64)
-            yield pa.RecordBatch.from_arrays([*(pa.array(np.repeat(c, size), pa.int64()) for c in columns), pa.array(hashes, pa.int64())], ["doc_id", "part", "n", "h"])
+            yield pa.RecordBatch.from_arrays([*(pa.array(np.repeat(c, size), pa.int64()) for c in columns), pa.array(hashes, pa.int64())], ["doc_id", "part", "h"])
 
-    rows = settle(placed.mapInArrow(run, "doc_id long, part long, n long, h long"), "prefixes")
+    rows = settle(placed.mapInArrow(run, "doc_id long, part long, h long"), "prefixes")
     release(placed)
     several = rows.groupBy("h").agg(F.count(F.lit(1)).alias("many")).where("many > 1")
-    shared = settle(join_spread(rows, several, "h", "doc_id").withColumn("chunks", F.ceil(F.col("many") / PREFIX_CHUNK).cast("int")), "shared")
-    left = shared.select("h", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk"), F.col("doc_id").alias("a"), F.col("part").alias("pa"), F.col("n").alias("na"))
-    right = shared.select("h", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("chunk"), F.col("doc_id").alias("b"), F.col("part").alias("pb"), F.col("n").alias("nb"))
-    fits = (F.col("a") < F.col("b")) & (F.col("pa") != F.col("pb")) & (100 * F.least("na", "nb") >= percent * F.greatest("na", "nb"))
-    out = settle(left.join(right, ["h", "chunk"]).where(fits).select("a", "b").distinct(), "candidates")
+    one = F.struct("doc_id", "n", *(F.get("parity", F.lit(i)).alias(f"o{i}") for i in range(PARITY_WORDS))).alias("one")
+    common = join_spread(rows, several, "h", "doc_id").withColumn("chunks", F.ceil(F.col("many") / PREFIX_CHUNK).cast("int"))
+    shared = settle(common.join(sizes.select("doc_id", one), "doc_id"), "shared")
+    left = shared.select("h", F.pmod(F.xxhash64("doc_id"), F.col("chunks")).cast("int").alias("chunk"), F.col("one").alias("x"), F.col("part").alias("px"))
+    right = shared.select(F.col("h").alias("g"), F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)).alias("slot"), F.col("one").alias("y"), F.col("part").alias("py"))
+    # In the join, so that pairs that can't reach the threshold are never rows.
+    near = (F.col("h") == F.col("g")) & (F.col("chunk") == F.col("slot")) & (F.col("x.doc_id") < F.col("y.doc_id")) & (F.col("px") != F.col("py")) & may_be_near("x", "y", percent)
+    out = settle(left.join(right, near).select(F.col("x.doc_id").alias("a"), F.col("y.doc_id").alias("b")).distinct(), "candidates")
     release(rows)
     release(shared)
     return out
@@ -302,7 +305,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     wanted = shared.select("doc_id").distinct()
     sizes = named.select("doc_id", F.col("n_shingles").alias("n"), "sketch", "parity").join(wanted.hint("shuffle_hash"), "doc_id", "left_semi").dropDuplicates(["doc_id"])
     sizes = settle(sizes, "sizes")
-    bodies = settle(squeezed(docs).join(sizes.select("doc_id", "n", "sketch").hint("shuffle_hash"), "doc_id"), "bodies")
+    bodies = settle(squeezed(docs).join(sizes.select("doc_id", "sketch").hint("shuffle_hash"), "doc_id"), "bodies")
     stars = settle(join_spread(shared.select("band", "doc_id"), centres, "band", "doc_id").where("doc_id <> a").select(F.least("a", "doc_id").alias("p"), F.greatest("a", "doc_id").alias("q"), "a", F.col("doc_id").alias("b")).dropDuplicates(["p", "q"]), "pairs")
     links = settle(confirm(stars.select("a", "b"), bodies, width, percent), "links")
     joined = components(links)
@@ -313,11 +316,8 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80) -> DataF
     members = settle(join_spread(placed, mixed, "band", "doc_id").select("doc_id", "part").distinct(), "open")
     used.append(members)
     if not members.isEmpty():
-        found = open_pairs(members, bodies, width, percent)
-        one = F.struct("doc_id", "n", *(F.get("parity", F.lit(i)).alias(f"o{i}") for i in range(PARITY_WORDS)))
-        fresh = found.join(stars.select(F.col("p").alias("a"), F.col("q").alias("b")), ["a", "b"], "left_anti")
-        paired = fresh.join(sizes.select(F.col("doc_id").alias("a"), one.alias("x")), "a").join(sizes.select(F.col("doc_id").alias("b"), one.alias("y")), "b")
-        more = settle(paired.where(may_be_near("x", "y", percent)).select("a", "b"), "pairs")
+        found = open_pairs(members, bodies, sizes, width, percent)
+        more = settle(found.join(stars.select(F.col("p").alias("a"), F.col("q").alias("b")), ["a", "b"], "left_anti"), "pairs")
         used += [found, more]
         if not more.isEmpty():
             links = settle(links.unionByName(confirm(more, bodies, width, percent)), "links")

@@ -27,7 +27,7 @@ from trajengine.llm.common import by_bytes, labelled_sample, small_batches, text
 BUCKETS = 1 << 18
 FACTORS = 4
 #: Labelled rows that a model learns from, at most about.
-SAMPLE_ROWS = 12_000
+SAMPLE_ROWS = 8_000
 #: Buckets whose pairs are looked at before the fit, and the standard errors that an interaction must exceed.
 PAIR_TERMS, PAIR_EVIDENCE = 400, 6.0
 EDGE = ".,;:!?\"'()[]|*#$%&<>-"
@@ -97,13 +97,15 @@ class FactorizationMachine:
         if not len(labels) or labels.min() == labels.max():
             self.bias = 4.0 if len(labels) and labels[0] == 1 else -4.0
             return self
-        seen = np.bincount(np.concatenate(rows), minlength=len(self.weights))
-        toxic = np.bincount(np.concatenate([r for r, y in zip(rows, labels, strict=True) if y == 1]), minlength=len(self.weights))
+        seen, toxic = np.zeros(len(self.weights), np.int64), np.zeros(len(self.weights), np.int64)
+        for r, y in zip(rows, labels, strict=True):  # buckets of a row are distinct
+            seen[r] += 1
+            toxic[r] += int(y)
         a, b = toxic + 0.5, seen - toxic + 0.5
         c, d = labels.sum() - toxic + 0.5, (1 - labels).sum() - (seen - toxic) + 0.5
         z = np.log(a * d / (b * c)) / np.sqrt(1 / a + 1 / b + 1 / c + 1 / d)
         used = np.union1d(np.flatnonzero((seen >= least) & (np.abs(z) >= evidence)), interacting(rows, labels, seen, least))
-        place = np.full(len(self.weights), -1, np.int64)
+        place = np.full(len(self.weights), -1, np.int32)
         place[used] = np.arange(len(used))
         rows = [p[p >= 0] for p in (place[r] for r in rows)]
         rng = np.random.default_rng(seed)
@@ -157,6 +159,7 @@ def learn(docs: DataFrame, labels: DataFrame, bound: int = SAMPLE_ROWS, label: s
 
     rows = labelled_sample(docs, labels, label, bound, 4).select("text", "label").mapInArrow(hashed, "label int, terms binary").toArrow()
     rows = sorted(zip(rows["label"].to_pylist(), rows["terms"].to_pylist(), strict=True))
+    pa.default_memory_pool().release_unused()
     return FactorizationMachine().fit([np.frombuffer(x, np.int32) for _, x in rows], [y for y, _ in rows])
 
 
