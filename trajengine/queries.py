@@ -40,6 +40,8 @@ INSTANT = EPOCH_2024 + 10 * DAY + 43_200_000_000
 BOX = {"x": (1000, 6000), "y": (1000, 6000), "t": PERIOD}
 IDS = [8 * i + i % 4 for i in range(0, 150, 3)]
 EVER_SPEED = 36.0
+#: All kinds of events that the table has.
+EVENT_TYPES = ["click", "error", "purchase", "signup", "view"]
 
 
 def add(name: str, query: Callable, oracle: str | None = None) -> None:
@@ -62,8 +64,8 @@ for _c in carriers.CARRIERS:
     add(f"carrier_{_c}", lambda s, d, c=_c: carriers.load(s, d, c), Q.query(_c, select=f"SELECT trip_id, t, x, y{', z' if _c == 'em_trip' else ''} FROM pts"))
 add("ref_streets", lambda s, d: carriers.streets(s, d).select("id", "kind", F.size("ring").alias("corners"), "xmin", "xmax", "ymin", "ymax"),
     f"WITH {Q.STREETS} SELECT id, CASE id % 3 WHEN 0 THEN 'rectangle' WHEN 1 THEN 'diamond' ELSE 'ell' END AS kind, CAST(count(*) AS INTEGER) AS corners, min(ax) AS xmin, max(ax) AS xmax, min(ay) AS ymin, max(ay) AS ymax FROM eg GROUP BY id")
-add("ref_ports", lambda s, d: carriers.ports(s, d, 1000).select("id", "x", "y", "xmin", "xmax", "ymin", "ymax"),
-    f"WITH {Q.ports(1000)} SELECT id, (min(ax) + max(ax)) / 2 AS x, (min(ay) + max(ay)) / 2 AS y, min(ax) AS xmin, max(ax) AS xmax, min(ay) AS ymin, max(ay) AS ymax FROM eg GROUP BY id")
+add("ref_ports", lambda s, d: carriers.ports(s, d).select("id", "x", "y", "xmin", "xmax", "ymin", "ymax"),
+    f"WITH {Q.ports(1 << 62)} SELECT id, (min(ax) + max(ax)) / 2 AS x, (min(ay) + max(ay)) / 2 AS y, min(ax) AS xmin, max(ax) AS xmax, min(ay) AS ymin, max(ay) AS ymax FROM eg GROUP BY id")
 add("ref_periods", lambda s, d: carriers.periods(s, d), f"SELECT CAST(r_regionkey AS INTEGER) AS id, CAST(r_regionkey AS BIGINT) * {DAY} + {EPOCH_2024} AS t_lo, CAST(r_regionkey AS BIGINT) * {DAY} + {EPOCH_2024 + 10 * DAY} AS t_hi FROM region")
 add("units", lambda s, d: week(s, d), Q.query("ev_week", Q.UNITS, select="SELECT * FROM u"))
 add("trip_boxes", lambda s, d: trip_boxes(week(s, d)), Q.query("ev_week", Q.BOXES, select="SELECT * FROM tb"))
@@ -159,6 +161,8 @@ add("quality_summary", lambda s, d: quality.summary(layout(s, d, "ev_week", "til
 _spatial = Q.query("ev_week", Q.UNITS, Q.polygon(REGION), Q.met(), select="SELECT DISTINCT trip_id FROM met")
 _temporal = Q.query("ev_week", Q.BOXES, select=f"SELECT trip_id FROM tb WHERE b_tmin <= {PERIOD[1]} AND b_tmax >= {PERIOD[0]}")
 _conj = Q.query("ev_week", Q.UNITS, Q.BOXES, Q.polygon(REGION), Q.met(), select=f"SELECT DISTINCT trip_id FROM met JOIN tb USING (trip_id) WHERE b_tmin <= {PERIOD[1]} AND b_tmax >= {PERIOD[0]}")
+_clip = "c AS (SELECT trip_id, seq, t0, x0 + a * (x1 - x0) AS x0, y0 + a * (y1 - y0) AS y0, x0 + b * (x1 - x0) AS x1, y0 + b * (y1 - y0) AS y1 FROM (SELECT *, {} AS a, {} AS b FROM u) WHERE a <= b)".format(*Q.slab({"t": PERIOD}))
+_during = Q.query("ev_week", Q.UNITS, _clip, Q.polygon(REGION), Q.met("c"), select="SELECT DISTINCT trip_id FROM met")
 _simul = Q.query("ev_week", Q.UNITS, select=f"SELECT DISTINCT trip_id FROM u WHERE {Q.in_box(BOX)}")
 
 
@@ -171,6 +175,7 @@ for _v in METHODS:
     add(f"range_temporal_{_v}", lambda s, d, t=on(_v): range_query(t(s, d), period=PERIOD), _temporal)
     add(f"range_conjunctive_{_v}", lambda s, d, t=on(_v): range_query(t(s, d), geom=REGION, period=PERIOD), _conj)
     add(f"range_simultaneous_{_v}", lambda s, d, t=on(_v): range_query(t(s, d), box=BOX, mode="simultaneous"), _simul)
+    add(f"range_simultaneous_polygon_{_v}", lambda s, d, t=on(_v): range_query(t(s, d), geom=REGION, period=PERIOD, mode="simultaneous"), _during)
 add("range_conjunctive_piece", lambda s, d: range_query(on("tiled")(s, d), geom=REGION, period=PERIOD, semantics="piece"))
 for _b in ("day_quadtree", "rtree3d", "grid3d", "pivot_trie", "hash_id"):
     add(f"base_{_b}", lambda s, d, t=on(_b): range_query(t(s, d), box=BOX, mode="simultaneous"), _simul)
@@ -234,7 +239,7 @@ for _n in workloads.ID_COUNTS:
 add("trajectory_predicate_only", lambda s, d: trajectory.phase_ids(on("tiled")(s, d), None, EVER_SPEED), f"SELECT trip_id FROM ({_speed_sql('true')})")
 add("trajectory_by_attr", lambda s, d: trajectory.by_attribute(on("tiled")(s, d), carriers.read(s, d, "customer").where("c_mktsegment = 'BUILDING'").select(F.col("c_custkey").alias("k")), F.floor(F.col("trip_id") / 8)).groupBy("trip_id").agg(r4(F.sum(ops.unit_length()), "length")),
     Q.query("ev_week", Q.UNITS, select=f"SELECT trip_id, round(sum({Q.LENGTH}), 4) AS length FROM u JOIN customer ON c_custkey = trip_id // 8 WHERE c_mktsegment = 'BUILDING' GROUP BY trip_id"))
-add("trips_in_periods", lambda s, d: join.trips_in_periods(on("tiled")(s, d), carriers.periods(s, d, "nation").where("id < 3")), Q.query("ev_week", Q.BOXES, select=f"SELECT DISTINCT trip_id FROM tb JOIN nation ON n_nationkey < 3 AND b_tmax >= CAST(n_nationkey AS BIGINT) * {DAY} + {EPOCH_2024} AND b_tmin < CAST(n_nationkey AS BIGINT) * {DAY} + {EPOCH_2024 + DAY}"))
+add("trips_in_periods", lambda s, d: join.trips_in_periods(on("tiled")(s, d), carriers.periods(s, d, "nation")), Q.query("ev_week", Q.BOXES, select=f"SELECT DISTINCT trip_id FROM tb JOIN nation ON b_tmax >= CAST(n_nationkey AS BIGINT) * {DAY} + {EPOCH_2024} AND b_tmin < CAST(n_nationkey AS BIGINT) * {DAY} + {EPOCH_2024 + DAY}"))
 add("trajectory_packed", lambda s, d: trajectory.trajectory_query(on("tiled")(s, d), IDS[:10]).select("trip_id", F.size(F.get("trip.seqs", F.lit(0))["pts"]).alias("n_points")), Q.query("ev_week", select=f"SELECT trip_id, CAST(count(*) AS INTEGER) AS n_points FROM pts WHERE trip_id IN ({', '.join(map(str, IDS[:10]))}) GROUP BY trip_id"))
 
 # Nearest trips.
@@ -287,6 +292,9 @@ add("base_dtw_knn", dtw_knn)
 
 add("length", lambda s, d: ops.length(week(s, d)).select("trip_id", r4(F.col("length"), "length")), _lengths)
 _speed = f"{Q.LENGTH} * 3600 * 1000000 / CAST(t1 - t0 AS DOUBLE)"
+_path3 = "u3 AS (SELECT trip_id, t AS t0, lead(t) OVER w AS t1, sqrt((lead(x) OVER w - x) ** 2 + (lead(y) OVER w - y) ** 2 + (lead(z) OVER w - z) ** 2) AS d FROM pts WINDOW w AS (PARTITION BY trip_id ORDER BY t))"
+add("length_3d", lambda s, d: ops.length(carrier_units(s, d, "em_trip")).select("trip_id", r4(F.col("length"), "length")), Q.query("em_trip", _path3, select="SELECT trip_id, round(coalesce(sum(d), 0), 4) AS length FROM u3 GROUP BY trip_id"))
+add("speed_3d", lambda s, d: ops.speed(carrier_units(s, d, "em_trip")).groupBy("trip_id").agg(r4(F.max("v0"), "max_speed")), Q.query("em_trip", _path3, select="SELECT trip_id, round(max(d * 1000000 / CAST(t1 - t0 AS DOUBLE)), 4) AS max_speed FROM u3 WHERE t1 > t0 GROUP BY trip_id"))
 add("speed_max", lambda s, d: ops.speed(week(s, d), 3600.0).groupBy("trip_id").agg(r4(F.max("v0"), "max_speed")), Q.query("ev_week", Q.UNITS, select=f"SELECT trip_id, round(max({_speed}), 4) AS max_speed FROM u WHERE t1 > t0 GROUP BY trip_id"))
 add("speed_ever", lambda s, d: ops.ever(ops.speed(week(s, d), 3600.0), ">", EVER_SPEED), Q.query("ev_week", Q.UNITS, select=f"SELECT DISTINCT trip_id FROM u WHERE t1 > t0 AND {_speed} > {EVER_SPEED}"))
 add("speed_always", lambda s, d: ops.always(ops.speed(week(s, d), 3600.0), "<", EVER_SPEED), Q.query("ev_week", Q.UNITS, select=f"SELECT trip_id FROM u WHERE t1 > t0 GROUP BY trip_id HAVING bool_and({_speed} < {EVER_SPEED})"))
@@ -340,6 +348,21 @@ def lifted(s, d):
 
 
 add("lift_difference", lifted, Q.query("ev_week", "tr AS (SELECT trip_id, max(x - y) AS highest, min(x - y) AS lowest, count(*) AS n FROM pts GROUP BY trip_id)", select="SELECT trip_id, round(highest, 4) AS highest, round(lowest, 4) AS lowest FROM tr WHERE n > 1"))
+
+
+def lifted_by(op: str):
+    def run(s, d):
+        u = week(s, d).where("t1 > t0")
+        x, y = (u.select("trip_id", "t0", F.col(f"{a}0").alias("v0"), "t1", F.col(f"{a}1").alias("v1")) for a in "xy")
+        return ops.lift(x, y, op)
+
+    return run
+
+
+add("lift_less", lambda s, d: lifted_by("<")(s, d).groupBy("trip_id").agg(r4(F.sum(F.col("v0") * (F.col("t1") - F.col("t0"))) / ops.SECOND, "seconds")),
+    Q.query("ev_week", Q.UNITS, "e AS (SELECT trip_id, x0 - y0 AS f, x1 - y1 AS g, CAST(t1 - t0 AS DOUBLE) / 1000000 AS s FROM u WHERE t1 > t0)", select="SELECT trip_id, round(sum(s * CASE WHEN f < 0 AND g < 0 OR f < 0 AND g = 0 OR f = 0 AND g < 0 THEN 1 WHEN f < 0 AND g > 0 THEN f / (f - g) WHEN f > 0 AND g < 0 THEN g / (g - f) ELSE 0 END), 4) AS seconds FROM e GROUP BY trip_id"))
+add("lift_times", lambda s, d: lifted_by("*")(s, d).groupBy("trip_id").agg(r4(F.min(F.least("v0", "v1")), "lowest"), r4(F.max(F.greatest("v0", "v1")), "highest")),
+    Q.query("ev_week", Q.UNITS, "e AS (SELECT trip_id, x0, y0, x1 - x0 AS dx, y1 - y0 AS dy FROM u WHERE t1 > t0)", "k AS (SELECT *, CASE WHEN dx * dy <> 0 THEN -(x0 * dy + y0 * dx) / (2 * dx * dy) ELSE 0 END AS r FROM e)", "p AS (SELECT trip_id, unnest([0.0, 1.0, least(1.0, greatest(0.0, r))]) AS s, x0, y0, dx, dy FROM k)", select="SELECT trip_id, round(min((x0 + s * dx) * (y0 + s * dy)), 4) AS lowest, round(max((x0 + s * dx) * (y0 + s * dy)), 4) AS highest FROM p GROUP BY trip_id"))
 _cum = f"SELECT trip_id, seq, round(sum({Q.LENGTH}) OVER (PARTITION BY trip_id ORDER BY seq), 3) AS so_far FROM u"
 add("cumulative_length", lambda s, d: registry.cumulative_length_rows(on("tiled", "ev_trip")(s, d).rows()).groupBy("trip_id", "seq").agg(F.round(F.max("v1"), 3).alias("so_far")), Q.query("ev_trip", Q.UNITS, select=_cum))
 add("cumulative_length_dist", lambda s, d: registry.apply(on("tiled")(s, d).rows(), "cumulative_length").select("trip_id", r4(F.element_at("value", -1)["v1"], "length")), _lengths)
@@ -397,7 +420,7 @@ def visits_gsets(s, d):
 
 
 add("visits_gsets", visits_gsets, Q.query("ev_week", Q.UNITS, Q.STREETS, Q.met(), _visits, select="SELECT id AS region_id, c_mktsegment, count(*) AS n, CAST(grouping(id, c_mktsegment) AS BIGINT) AS level FROM v GROUP BY GROUPING SETS ((id), (c_mktsegment), ())"))
-add("event_type_pivot", lambda s, d: carriers.read(s, d, "events").groupBy("user_id").pivot("event_type", ["click", "purchase"]).count().na.fill(0), "SELECT user_id, count(*) FILTER (event_type = 'click') AS click, count(*) FILTER (event_type = 'purchase') AS purchase FROM events GROUP BY user_id")
+add("event_type_pivot", lambda s, d: carriers.read(s, d, "events").groupBy("user_id").pivot("event_type", EVENT_TYPES).count().na.fill(0), "SELECT user_id, " + ", ".join(f"count(*) FILTER (event_type = '{x}') AS {x}" for x in EVENT_TYPES) + " FROM events GROUP BY user_id")
 add("position_asof", lambda s, d: operators.position_asof(normalised(carriers.load(s, d, "ev_trip")), normalised(carriers.load(s, d, "ev_trip")).select("trip_id").distinct().withColumn("at", F.lit(INSTANT))), Q.query("ev_trip", "i AS (SELECT DISTINCT trip_id, CAST(%d AS BIGINT) AS at_ FROM pts)" % INSTANT, select="SELECT i.trip_id, at_ AS at, t, x, y FROM i ASOF LEFT JOIN pts ON i.trip_id = pts.trip_id AND at_ >= t"))
 
 

@@ -12,34 +12,38 @@ from pyspark.sql.window import Window
 SECOND = 1_000_000
 
 
-def unit_length() -> Column:
-    """Distance travelled in a unit."""
-    dx, dy = F.col("x1") - F.col("x0"), F.col("y1") - F.col("y0")
-    return F.sqrt(dx * dx + dy * dy)
+def axes_of(units: DataFrame) -> str:
+    return "xyz" if "z0" in units.columns else "xy"
+
+
+def unit_length(axes: str = "xy") -> Column:
+    """Distance travelled in a unit, in the plane or in space."""
+    d = [F.col(f"{a}1") - F.col(f"{a}0") for a in axes]
+    return F.sqrt(sum((x * x for x in d[1:]), d[0] * d[0]))
 
 
 def piece_length() -> Column:
     return (F.col("u1") - F.col("u0")) * unit_length()
 
 
-def unit_speed(per: float = 1.0) -> Column:
+def unit_speed(per: float = 1.0, axes: str = "xy") -> Column:
     """Units of distance in `per` seconds; null for instants."""
-    return F.try_divide(unit_length() * per * SECOND, (F.col("t1") - F.col("t0")).cast("double"))
+    return F.try_divide(unit_length(axes) * per * SECOND, (F.col("t1") - F.col("t0")).cast("double"))
 
 
 def length(units: DataFrame) -> DataFrame:
-    return units.groupBy("trip_id").agg(F.sum(unit_length()).alias("length"))
+    return units.groupBy("trip_id").agg(F.sum(unit_length(axes_of(units))).alias("length"))
 
 
 def speed(units: DataFrame, per: float = 1.0) -> DataFrame:
     """A step temporal float."""
-    return units.where("t1 > t0").select("trip_id", "t0", unit_speed(per).alias("v0"), "t1", unit_speed(per).alias("v1"))
+    return units.where("t1 > t0").select("trip_id", "t0", unit_speed(per, axes_of(units)).alias("v0"), "t1", unit_speed(per, axes_of(units)).alias("v1"))
 
 
 def cumulative_length(units: DataFrame) -> DataFrame:
     """A linear temporal float of the distance so far."""
     path = Window.partitionBy("trip_id").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)
-    run = units.select("trip_id", "seq", "t0", "t1", F.sum(unit_length()).over(path).alias("v1"), unit_length().alias("d"))
+    run = units.select("trip_id", "seq", "t0", "t1", F.sum(unit_length(axes_of(units))).over(path).alias("v1"), unit_length(axes_of(units)).alias("d"))
     return run.select("trip_id", "t0", (F.col("v1") - F.col("d")).alias("v0"), "t1", "v1")
 
 
@@ -227,10 +231,30 @@ def accessors(units: DataFrame) -> DataFrame:
 
 
 def lift(a: DataFrame, b: DataFrame, op: str) -> DataFrame:
-    """a op b (+, -, *, <, >) of two temporal floats of the same trips, on their shared time, at the stretches' ends."""
+    """a op b (+, -, *, <, >) of two temporal floats of the same trips, on their shared time.
+
+    Stretches are cut where a product turns or the two are equal, so a product's extremes are vertices, and a comparison is a
+    step (1 or 0) that holds inside its stretch.
+    """
     left = a.select("trip_id", *(F.col(c).alias(f"a_{c}") for c in ("t0", "v0", "t1", "v1")))
     right = b.select("trip_id", *(F.col(c).alias(f"b_{c}") for c in ("t0", "v0", "t1", "v1")))
     both = left.join(right, "trip_id").withColumn("t0", F.greatest("a_t0", "b_t0")).withColumn("t1", F.least("a_t1", "b_t1")).where("t0 < t1")
     v = lambda s, t: F.col(f"{s}_v0") + (F.col(t) - F.col(f"{s}_t0")) / (F.col(f"{s}_t1") - F.col(f"{s}_t0")) * (F.col(f"{s}_v1") - F.col(f"{s}_v0"))
-    do = {"+": lambda x, y: x + y, "-": lambda x, y: x - y, "*": lambda x, y: x * y, "<": lambda x, y: (x < y).cast("double"), ">": lambda x, y: (x > y).cast("double")}[op]
-    return both.select("trip_id", "t0", do(v("a", "t0"), v("b", "t0")).alias("v0"), "t1", do(v("a", "t1"), v("b", "t1")).alias("v1"))
+    both = both.select("trip_id", "t0", "t1", *(v(n, t).alias(f"{n}{i}") for n in "ab" for i, t in enumerate(("t0", "t1"))))
+    if op in "+-":
+        do = (lambda x, y: x + y) if op == "+" else (lambda x, y: x - y)
+        return both.select("trip_id", "t0", do(F.col("a0"), F.col("b0")).alias("v0"), "t1", do(F.col("a1"), F.col("b1")).alias("v1"))
+    da, db = F.col("a1") - F.col("a0"), F.col("b1") - F.col("b0")
+    turn = F.try_divide(-(F.col("a0") * db + F.col("b0") * da), 2 * da * db) if op == "*" else F.try_divide(F.col("b0") - F.col("a0"), da - db)
+    ends = lambda p, q: F.struct(p.alias("p"), q.alias("q"))
+    zero, one = F.lit(0.0), F.lit(1.0)
+    each = both.withColumn("s", F.explode(F.when((turn > 0) & (turn < 1), F.array(ends(zero, turn), ends(turn, one))).otherwise(F.array(ends(zero, one)))))
+    at = lambda n, u: F.col(f"{n}0") + u * (F.col(f"{n}1") - F.col(f"{n}0"))
+    when = lambda u: F.col("t0") + u * (F.col("t1") - F.col("t0"))
+    p, q = F.col("s.p"), F.col("s.q")
+    if op == "*":
+        return each.select("trip_id", when(p).alias("t0"), (at("a", p) * at("b", p)).alias("v0"), when(q).alias("t1"), (at("a", q) * at("b", q)).alias("v1"))
+    # A stretch without a crossing inside: its middle decides.
+    x, y = at("a", (p + q) / 2), at("b", (p + q) / 2)
+    holds = ((x < y) if op == "<" else (x > y)).cast("double")
+    return each.select("trip_id", when(p).alias("t0"), holds.alias("v0"), when(q).alias("t1"), holds.alias("v1"))
