@@ -25,7 +25,7 @@ def test_trip_trip_join_takes_every_trip(spark):
         s = np.clip(np.where(d2 > 0, -(px * dx + py * dy) / np.where(d2 > 0, d2, 1), 0), 0, 1)
         near = (px + s * dx) ** 2 + (py + s * dy) ** 2 <= 200.0**2
         want |= {(int(trip[i]), int(trip[j])) for j in k[near]}
-    got = [(r.a, r.b) for r in queries.QUERIES["trip_trip_join_all"](spark, SF).collect()]
+    got = [(r.a, r.b) for r in queries.QUERIES["trip_trip_join"](spark, SF).collect()]
     assert len(got) == len(set(got)) and set(got) == want
     assert {a % 8 for a, _ in got} >= {0, 1, 2, 3}
     assert {p for p in want if p[0] % 8 == p[1] % 8 == 1} == {(r.a, r.b) for r in queries.QUERIES["trip_trip_join"](spark, SF).collect()} < want

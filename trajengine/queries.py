@@ -371,17 +371,9 @@ add("dist_mean_x", lambda s, d: registry.apply(on("tiled")(s, d).rows().where("t
 add("dist_max_speed", lambda s, d: registry.apply(on("tiled")(s, d).rows().where("t1 > t0"), "max_speed").select("trip_id", r4(F.col("value"), "max_speed")), ORACLES["speed_max"])
 
 
-def near_pairs(s, d):
-    short = week(s, d).where(F.col("trip_id") % 8 == 1)
-    return join.trip_trip_join(short, 200.0, 1000.0, DAY)
-
-
-_uu = "p AS (SELECT a.trip_id AS a, b.trip_id AS b, greatest(a.t0, b.t0) AS lo, least(a.t1, b.t1) AS hi, a.t0 AS at0, a.t1 AS at1, a.x0 AS ax0, a.x1 AS ax1, a.y0 AS ay0, a.y1 AS ay1, b.t0 AS bt0, b.t1 AS bt1, b.x0 AS bx0, b.x1 AS bx1, b.y0 AS by0, b.y1 AS by1 FROM u a JOIN u b ON a.trip_id < b.trip_id AND a.t0 <= b.t1 AND b.t0 <= a.t1 AND a.t1 > a.t0 AND b.t1 > b.t0 AND a.trip_id % 8 = 1 AND b.trip_id % 8 = 1)"
+_uu = "p AS (SELECT a.trip_id AS a, b.trip_id AS b, greatest(a.t0, b.t0) AS lo, least(a.t1, b.t1) AS hi, a.t0 AS at0, a.t1 AS at1, a.x0 AS ax0, a.x1 AS ax1, a.y0 AS ay0, a.y1 AS ay1, b.t0 AS bt0, b.t1 AS bt1, b.x0 AS bx0, b.x1 AS bx1, b.y0 AS by0, b.y1 AS by1 FROM u a JOIN u b ON a.trip_id < b.trip_id AND a.t0 <= b.t1 AND b.t0 <= a.t1 AND a.t1 > a.t0 AND b.t1 > b.t0)"
 _rel = lambda t, c: f"(a{c}0 + (a{c}1 - a{c}0) * (CAST({t} - at0 AS DOUBLE) / CAST(at1 - at0 AS DOUBLE))) - (b{c}0 + (b{c}1 - b{c}0) * (CAST({t} - bt0 AS DOUBLE) / CAST(bt1 - bt0 AS DOUBLE)))"
-add("trip_trip_join", near_pairs, Q.query("ev_week", Q.UNITS, _uu, f"r AS (SELECT a, b, {_rel('lo', 'x')} AS px, {_rel('lo', 'y')} AS py, {_rel('hi', 'x')} AS ex, {_rel('hi', 'y')} AS ey FROM p)", "m AS (SELECT *, ex - px AS dx, ey - py AS dy FROM r)", "n AS (SELECT *, CASE WHEN dx * dx + dy * dy > 0 THEN greatest(0, least(1, -(px * dx + py * dy) / (dx * dx + dy * dy))) ELSE 0 END AS s FROM m)", select="SELECT DISTINCT a, b FROM n WHERE (px + s * dx) * (px + s * dx) + (py + s * dy) * (py + s * dy) <= 40000"))
-
-#: The same over every trip of ev_week; trip_trip_join is one week of each user.
-add("trip_trip_join_all", lambda s, d: join.trip_trip_join(week(s, d), 200.0, 1000.0, DAY), ORACLES["trip_trip_join"].replace(" AND a.trip_id % 8 = 1 AND b.trip_id % 8 = 1", ""))
+add("trip_trip_join", lambda s, d: join.trip_trip_join(week(s, d), 200.0, 1000.0, DAY), Q.query("ev_week", Q.UNITS, _uu, f"r AS (SELECT a, b, {_rel('lo', 'x')} AS px, {_rel('lo', 'y')} AS py, {_rel('hi', 'x')} AS ex, {_rel('hi', 'y')} AS ey FROM p)", "m AS (SELECT *, ex - px AS dx, ey - py AS dy FROM r)", "n AS (SELECT *, CASE WHEN dx * dx + dy * dy > 0 THEN greatest(0, least(1, -(px * dx + py * dy) / (dx * dx + dy * dy))) ELSE 0 END AS s FROM m)", select="SELECT DISTINCT a, b FROM n WHERE (px + s * dx) * (px + s * dx) + (py + s * dy) * (py + s * dy) <= 40000"))
 
 # Plans.
 
@@ -435,13 +427,11 @@ add("moving_distance", lambda s, d: operators.moving_speed(week(s, d), DAY).sele
 
 
 def nearest_port(s, d):
-    ends = ops.accessors(week(s, d)).select("trip_id", "end_x", "end_y")
-    near = ends.join(F.broadcast(carriers.ports(s, d, 50).select("id", "x", "y")), F.lit(True))
-    d2 = (F.col("x") - F.col("end_x")) * (F.col("x") - F.col("end_x")) + (F.col("y") - F.col("end_y")) * (F.col("y") - F.col("end_y"))
-    return near.groupBy("trip_id").agg(F.min_by("id", F.struct(d2, F.col("id"))).alias("port_id"))
+    ends = ops.accessors(week(s, d)).select(F.col("trip_id").alias("id"), F.col("end_x").alias("x"), F.col("end_y").alias("y"))
+    return operators.nearest_sites(ends, carriers.ports(s, d).select("id", "x", "y")).select(F.col("id").alias("trip_id"), F.col("site_id").alias("port_id"))
 
 
-add("nearest_port_per_trip", nearest_port, Q.query("ev_week", select="SELECT trip_id, port_id FROM (SELECT e.trip_id, p_partkey AS port_id, row_number() OVER (PARTITION BY e.trip_id ORDER BY ((p_partkey * 3701) % 10007 - ex) * ((p_partkey * 3701) % 10007 - ex) + ((p_partkey * 6113) % 10007 - ey) * ((p_partkey * 6113) % 10007 - ey), p_partkey) AS r FROM (SELECT trip_id, max_by(x, t) AS ex, max_by(y, t) AS ey FROM pts GROUP BY trip_id) e, part WHERE p_partkey < 50) WHERE r = 1"))
+add("nearest_port_per_trip", nearest_port, Q.query("ev_week", select="SELECT trip_id, port_id FROM (SELECT e.trip_id, p_partkey AS port_id, row_number() OVER (PARTITION BY e.trip_id ORDER BY ((p_partkey * 3701) % 10007 - ex) * ((p_partkey * 3701) % 10007 - ex) + ((p_partkey * 6113) % 10007 - ey) * ((p_partkey * 6113) % 10007 - ey), p_partkey) AS r FROM (SELECT trip_id, max_by(x, t) AS ex, max_by(y, t) AS ey FROM pts GROUP BY trip_id) e, part) WHERE r = 1"))
 add("longest_units", lambda s, d: operators.top_per_group(week(s, d).where("t1 > t0").select("trip_id", "seq", (F.col("t1") - F.col("t0")).alias("span")), "trip_id", [F.desc("span"), F.col("seq")], 3), Q.query("ev_week", Q.UNITS, select="SELECT * FROM (SELECT trip_id, seq, t1 - t0 AS span, CAST(row_number() OVER (PARTITION BY trip_id ORDER BY t1 - t0 DESC, seq) AS INTEGER) AS rank FROM u WHERE t1 > t0) WHERE rank <= 3"))
 add("bearings", lambda s, d: week(s, d).where("t1 > t0").select("trip_id", "seq", F.round(bearing(F.col("x1") - F.col("x0"), F.col("y1") - F.col("y0")), 3).alias("bearing")), Q.query("ev_week", Q.UNITS, select="SELECT trip_id, seq, round(CASE WHEN a < 0 THEN a + 360 ELSE a END, 3) AS bearing FROM (SELECT trip_id, seq, degrees(atan2(x1 - x0, y1 - y0)) AS a FROM u WHERE t1 > t0)"))
 add("trips_in_both", lambda s, d: range_query(on("tiled")(s, d), geom=REGION).intersect(range_query(on("tiled")(s, d), period=PERIOD)), _conj)
