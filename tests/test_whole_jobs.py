@@ -28,7 +28,6 @@ def test_trip_trip_join_takes_every_trip(spark):
     got = [(r.a, r.b) for r in queries.QUERIES["trip_trip_join"](spark, SF).collect()]
     assert len(got) == len(set(got)) and set(got) == want
     assert {a % 8 for a, _ in got} >= {0, 1, 2, 3}
-    assert {p for p in want if p[0] % 8 == p[1] % 8 == 1} == {(r.a, r.b) for r in queries.QUERIES["trip_trip_join"](spark, SF).collect()} < want
 
 
 def test_nearest_trip_meets_only_the_last_units_of_a_long_query(spark, tmp_path):
