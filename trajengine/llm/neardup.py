@@ -177,7 +177,8 @@ def confirm(pairs: DataFrame, bodies: DataFrame, width: int, percent: int) -> Da
     and its members stream past.
     """
     counted = pairs.groupBy("a").agg(F.count(F.lit(1)).alias("n"))
-    dealt = pairs.join(counted, "a").select("a", "b", F.pmod(F.xxhash64("b"), F.ceil(F.col("n") / CHUNK)).cast("int").alias("chunk"))
+    # One text may be the a of a third of all pairs.
+    dealt = join_spread(pairs, counted, "a", "b").select("a", "b", F.pmod(F.xxhash64("b"), F.ceil(F.col("n") / CHUNK)).cast("int").alias("chunk"))
     roles = dealt.select(F.col("b").alias("doc_id"), "a", "chunk", F.lit(1).alias("role")).unionByName(dealt.select(F.col("a").alias("doc_id"), "a", "chunk", F.lit(0).alias("role")).distinct())
 
     def run(batches):
