@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from trajengine.llm import bpe, fingerprint, mixing, neardup, pii, quality, rules, suffix_dedup, token_counts, toxicity
+from trajengine.llm import bpe, fingerprint, mixing, neardup, oracles, pii, quality, rules, suffix_dedup, token_counts, toxicity
 from trajengine.llm.common import held_out, table
 
 #: The secret of the registered queries where the session names none; real data need their own.
@@ -75,5 +75,5 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES = {f.__name__: f for f in (op1_pseudonyms, op2_byte_bpe, op3_token_counts, op4_toxicity, op5_fingerprints, op6_quality, op7_mixing, op8_near_duplicates, op9_quality_rules, op10_suffix_dedup, pipeline)}
-#: None of these has SQL that runs on whole tables; tests/llm holds them against brute force.
-ORACLES: dict[str, str] = {}
+#: The others learn from labels, hash or encode in ways that SQL lacks; tests/llm holds them against brute force.
+ORACLES: dict[str, str] = {"op8_near_duplicates": oracles.NEAR_DUPLICATES, "op10_suffix_dedup": oracles.REPEATS}
