@@ -1,5 +1,6 @@
 """SQL over distributed trips, explain, catalogue, plans."""
 
+import pytest
 from conftest import units_of
 from pyspark.sql import functions as F
 
@@ -8,6 +9,7 @@ from trajengine.carriers import DAY, EPOCH_2024
 from trajengine.query.executors.range import range_query
 from trajengine.session import TrajSession
 from trajengine.storage import carrier_units, layout
+from trajengine.temporal import ops
 
 POLYGON = "POLYGON((500 500, 4500 500, 4500 4500, 500 4500, 500 500))"
 
@@ -29,8 +31,18 @@ def test_sql_is_transparent(spark, sf, tmp_path):
     assert fetch.kind == "trajectory" and fetch.phases == 2
     got = te.sql("SELECT tripId, num_points(trip) AS n FROM trips WHERE speed(trip) ?> 36").count()
     assert got > 0
+    one = te.sql(f"SELECT tripId, at_timestamp(trip, {EPOCH_2024 + 5 * DAY}) AS p FROM trips").where("p IS NOT NULL")
+    want = {r.trip_id: (r.x, r.y) for r in ops.at_instant(units, EPOCH_2024 + 5 * DAY).collect()}
+    assert want and {r.tripId: (r.p.x, r.p.y) for r in one.collect()} == {i: pytest.approx(p) for i, p in want.items()}
+    for call, op in (("ever_le", "<="), ("always_lt", "<"), ("ever_ne", "<>")):
+        f = ops.ever if call.startswith("ever") else ops.always
+        moving = "size(speeds(trip)) > 0"
+        assert sorted(r[0] for r in te.sql(f"SELECT tripId FROM trips WHERE {call}(speed(trip), 36) AND {moving}").collect()) == sorted(r[0] for r in f(ops.speed(units, 3600.0), op, 36.0).collect())
     te.catalog.save(f"file://{tmp_path}/catalog")
     assert spark.read.parquet(f"file://{tmp_path}/catalog/predicates").count() > 3
+    later = TrajSession(spark, f"file://{tmp_path}/later")
+    assert later.open(f"file://{tmp_path}/catalog") == ["trips"]
+    assert later.plan(text).parts == te.plan(text).parts and sorted(r[0] for r in later.sql(text).collect()) == answers[0]
     te.create_local_index("trips", "btree")
     assert sorted(r[0] for r in te.sql(text).collect()) == answers[0]
 

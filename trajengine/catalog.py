@@ -61,8 +61,8 @@ class Catalog:
         return self.spark.createDataFrame([(conf.master, conf.defaultParallelism)], "node string, cores int")
 
     def table_rows(self) -> DataFrame:
-        rows = [(t.name, t.key, t.method, t.layout, t.local_index, t.n_partitions, sum(p.n_units for p in t.partitions), t.build_seconds) for t in self.tables.values()]
-        return self.spark.createDataFrame(rows, "name string, key string, method string, layout string, local_index string, n_partitions int, n_units long, build_seconds double")
+        rows = [(t.name, t.key, t.method, t.layout, t.path, t.local_index, t.n_partitions, sum(p.n_units for p in t.partitions), t.build_seconds) for t in self.tables.values()]
+        return self.spark.createDataFrame(rows, "name string, key string, method string, layout string, path string, local_index string, n_partitions int, n_units long, build_seconds double")
 
     def partition_rows(self, name: str) -> DataFrame:
         rows = [(name, p.part_id, *(float(x) for b in (p.piece_box, p.trip_box) for a in "xyt" for x in b[a]), p.n_units, p.n_trips) for p in self.tables[name].partitions]
@@ -85,5 +85,15 @@ class Catalog:
         self.function_rows().write.mode("overwrite").parquet(f"{path}/dist_functions")
         self.nodes().write.mode("overwrite").parquet(f"{path}/nodes")
 
+    def load(self, path: str) -> None:
+        """The tables of a saved catalogue, as a new session needs them to prune; as many rows as partitions."""
+        for t in self.spark.read.parquet(f"{path}/tables").collect():
+            entry = TableEntry(t["name"], t["key"], t["method"], t["layout"], t["path"], t["local_index"], build_seconds=t["build_seconds"])
+            if t["n_partitions"]:
+                for r in self.spark.read.parquet(f"{path}/partitions/table={t['name']}").orderBy("part_id").collect():
+                    boxes = [{a: (r[f"{k}_{a}min"], r[f"{k}_{a}max"]) for a in "xyt"} for k in ("piece", "trip")]
+                    entry.partitions.append(Partition(r["part_id"], *boxes, r["n_units"], r["n_trips"]))
+            self.tables[entry.name] = entry
+
     def describe(self, name: str) -> dict:
         return asdict(self.tables[name])

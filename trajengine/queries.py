@@ -41,6 +41,8 @@ BOX = {"x": (1000, 6000), "y": (1000, 6000), "t": PERIOD}
 IDS = [8 * i + i % 4 for i in range(0, 150, 3)]
 EVER_SPEED = 36.0
 #: All kinds of events that the table has.
+#: A value that x is compared with.
+LEVEL = 4000.0
 EVENT_TYPES = ["click", "error", "purchase", "signup", "view"]
 
 
@@ -202,6 +204,12 @@ for _kind in ("spatial", "temporal", "st"):
     for _p, _f in workloads.FRACTIONS.items():
         add(f"ranges_{_kind}_{_p}", lambda s, d, k=_kind, f=_f: random_ranges(s, d, k, f, "tiled"), _ranges_sql(_kind, _f))
 
+# The same ranges by the other layouts; the pivot trie has no time.
+for _v in ("hier", "day_quadtree", "rtree3d", "grid3d", "pivot_trie"):
+    for _kind in ("spatial",) if _v == "pivot_trie" else ("spatial", "temporal", "st"):
+        for _p, _f in workloads.FRACTIONS.items():
+            add(f"ranges_{_kind}_{_p}_{_v}", lambda s, d, k=_kind, f=_f, v=_v: random_ranges(s, d, k, f, v), ORACLES[f"ranges_{_kind}_{_p}"])
+
 # Joins with reference tables.
 
 _pairs = Q.query("ev_week", Q.UNITS, Q.BOXES, Q.STREETS, Q.met(), select=f"SELECT id AS region_id, trip_id, CAST(r_regionkey AS INTEGER) AS period_id FROM met JOIN tb USING (trip_id) JOIN region ON b_tmax >= CAST(r_regionkey AS BIGINT) * {DAY} + {EPOCH_2024} AND b_tmin < CAST(r_regionkey AS BIGINT) * {DAY} + {EPOCH_2024 + 10 * DAY}")
@@ -301,6 +309,21 @@ add("speed_always", lambda s, d: ops.always(ops.speed(week(s, d), 3600.0), "<",
 add("tw_avg_x", lambda s, d: ops.tw_avg(week(s, d).where("t1 > t0").select("trip_id", "t0", F.col("x0").alias("v0"), "t1", F.col("x1").alias("v1"))).select("trip_id", r4(F.col("tw_avg"), "tw_avg")),
     Q.query("ev_week", Q.UNITS, select="SELECT trip_id, round(sum((x0 + x1) / 2 * (t1 - t0)) / sum(t1 - t0), 4) AS tw_avg FROM u WHERE t1 > t0 GROUP BY trip_id"))
 
+#: Relations of x with a value between its vertices, where a straight stretch passes every value between its ends.
+_BETWEEN = f"{LEVEL} BETWEEN least(x0, x1) AND greatest(x0, x1)"
+_EVER = {"<": f"min(least(x0, x1)) < {LEVEL}", "<=": f"min(least(x0, x1)) <= {LEVEL}", ">": f"max(greatest(x0, x1)) > {LEVEL}", ">=": f"max(greatest(x0, x1)) >= {LEVEL}", "=": f"bool_or({_BETWEEN})", "<>": f"bool_or(x0 <> {LEVEL} OR x1 <> {LEVEL})"}
+_OPPOSITE = {"<": ">=", "<=": ">", ">": "<=", ">=": "<", "=": "<>", "<>": "="}
+
+
+def x_values(s, d):
+    return week(s, d).where("t1 > t0").select("trip_id", "t0", F.col("x0").alias("v0"), "t1", F.col("x1").alias("v1"))
+
+
+for _name, _op in {"lt": "<", "le": "<=", "gt": ">", "ge": ">=", "eq": "=", "ne": "<>"}.items():
+    _having = "SELECT trip_id FROM u WHERE t1 > t0 GROUP BY trip_id HAVING {}"
+    add(f"x_ever_{_name}", lambda s, d, o=_op: ops.ever(x_values(s, d), o, LEVEL), Q.query("ev_week", Q.UNITS, select=_having.format(_EVER[_op])))
+    add(f"x_always_{_name}", lambda s, d, o=_op: ops.always(x_values(s, d), o, LEVEL), Q.query("ev_week", Q.UNITS, select=_having.format(f"NOT ({_EVER[_OPPOSITE[_op]]})")))
+
 
 def stretches(s, d):
     units = week(s, d)
@@ -368,6 +391,12 @@ add("cumulative_length", lambda s, d: registry.cumulative_length_rows(on("tiled"
 add("cumulative_length_dist", lambda s, d: registry.apply(on("tiled")(s, d).rows(), "cumulative_length").select("trip_id", r4(F.element_at("value", -1)["v1"], "length")), _lengths)
 add("dist_length", lambda s, d: registry.apply(on("tiled")(s, d).rows(), "length").select("trip_id", r4(F.col("value"), "length")), _lengths)
 add("dist_mean_x", lambda s, d: registry.apply(on("tiled")(s, d).rows().where("t1 > t0"), "mean_x").select("trip_id", r4(F.col("value"), "tw_avg")), ORACLES["tw_avg_x"])
+add("dist_box", lambda s, d: registry.apply(on("tiled")(s, d).rows(), "box").select("trip_id", *(r4(F.col("value")[f"{a}{n}"].cast("double"), f"{a}{n}") for a in "xyt" for n in ("min", "max"))),
+    Q.query("ev_week", Q.BOXES, select="SELECT trip_id, " + ", ".join(f"CAST(b_{a}{n} AS DOUBLE) AS {a}{n}" for a in "xyt" for n in ("min", "max")) + " FROM tb"))
+add("dist_num_points", lambda s, d: registry.apply(on("tiled")(s, d).rows(), "num_points").withColumnRenamed("value", "n_points"), Q.query("ev_week", Q.BOXES, select="SELECT trip_id, n_points FROM tb"))
+add("dist_at_instant", lambda s, d: registry.apply(on("tiled")(s, d).rows(), registry.position_at(INSTANT)).where("value.x IS NOT NULL").select("trip_id", r4(F.col("value.x"), "x"), r4(F.col("value.y"), "y")), ORACLES["at_instant"])
+add("dist_speed_ever", lambda s, d: registry.apply(on("tiled")(s, d).rows(), registry.speed_compared(">", EVER_SPEED)).where("value").select("trip_id"), ORACLES["speed_ever"])
+add("dist_speed_always", lambda s, d: registry.apply(on("tiled")(s, d).rows(), registry.speed_compared("<", EVER_SPEED, always=True)).where("value").select("trip_id"), ORACLES["speed_always"])
 add("dist_max_speed", lambda s, d: registry.apply(on("tiled")(s, d).rows().where("t1 > t0"), "max_speed").select("trip_id", r4(F.col("value"), "max_speed")), ORACLES["speed_max"])
 
 

@@ -45,11 +45,19 @@ FUNCTIONS = [
     ("end_time", f"trip {_TRIP}", "BIGINT", f"element_at({_PTS}, -1).t"),
     ("trip_length", f"trip {_TRIP}", "DOUBLE", f"aggregate(zip_with(slice({_PTS}, 1, greatest(size({_PTS}) - 1, 0)), slice({_PTS}, 2, size({_PTS})), (a, b) -> sqrt((b.x - a.x) * (b.x - a.x) + (b.y - a.y) * (b.y - a.y))), 0D, (s, d) -> s + coalesce(d, 0D))"),
     ("max_speed", f"trip {_TRIP}", "DOUBLE", f"array_max(zip_with(slice({_PTS}, 1, greatest(size({_PTS}) - 1, 0)), slice({_PTS}, 2, size({_PTS})), (a, b) -> try_divide(sqrt((b.x - a.x) * (b.x - a.x) + (b.y - a.y) * (b.y - a.y)) * 3600000000D, CAST(b.t - a.t AS DOUBLE))))"),
+    ("speeds", f"trip {_TRIP}", "ARRAY<DOUBLE>", f"filter(zip_with(slice({_PTS}, 1, greatest(size({_PTS}) - 1, 0)), slice({_PTS}, 2, size({_PTS})), (a, b) -> try_divide(sqrt((b.x - a.x) * (b.x - a.x) + (b.y - a.y) * (b.y - a.y)) * 3600000000D, CAST(b.t - a.t AS DOUBLE))), s -> s IS NOT NULL)"),
+    ("at_timestamp", f"trip {_TRIP}, at BIGINT", "STRUCT<x: DOUBLE, y: DOUBLE>", f"try_element_at(transform(filter(zip_with({_PTS}, slice({_PTS}, 2, size({_PTS})), (a, b) -> struct(a, coalesce(b, a) AS b)), s -> at BETWEEN s.a.t AND s.b.t), s -> named_struct('x', s.a.x + coalesce(try_divide(CAST(at - s.a.t AS DOUBLE), CAST(s.b.t - s.a.t AS DOUBLE)), 0D) * (s.b.x - s.a.x), 'y', s.a.y + coalesce(try_divide(CAST(at - s.a.t AS DOUBLE), CAST(s.b.t - s.a.t AS DOUBLE)), 0D) * (s.b.y - s.a.y))), -1)"),
     ("overlaps_period", f"trip {_TRIP}, lo BIGINT, hi BIGINT", "BOOLEAN", f"get({_PTS}, 0).t <= hi AND element_at({_PTS}, -1).t >= lo"),
     ("intersects_ring", f"trip {_TRIP}, ring {_RING}", "BOOLEAN", f"exists({_PTS}, p -> {_in_ring('p')}) OR exists(sequence(0, greatest(size({_PTS}) - 2, 0)), k -> size({_PTS}) > 1 AND {_crosses().replace('pts', _PTS)})"),
 ]
 
 
+#: A comparison of a speed with a value, and the array function and the operator that it becomes.
+_COMPARED = re.compile(r"\b(ever|always)_(gt|ge|lt|le|eq|ne)\(\s*speed\(\s*([\w.]+)\s*\)\s*,\s*([^()]*?)\)", re.IGNORECASE)
+_QUANTIFIER = {"ever": "exists", "always": "forall"}
+_RELATION = {"gt": ">", "ge": ">=", "lt": "<", "le": "<=", "eq": "=", "ne": "<>"}
+
+
 def _ring_sql(wkt: str) -> str:
     return "array(" + ", ".join(f"named_struct('x', {float(x)}D, 'y', {float(y)}D)" for x, y in from_wkt(wkt)) + ")"
 
@@ -76,6 +84,14 @@ class TrajSession:
     def create_tiling(self, name: str, units: DataFrame, m: int = 36, **options) -> TripTable:
         return self._create(name, units, "tiling", m, **options)
 
+    def open(self, path: str) -> list[str]:
+        """Takes up the tables of a catalogue that another session saved; their names."""
+        known = set(self.catalog.tables)
+        self.catalog.load(path)
+        opened = [n for n in self.catalog.tables if n not in known]
+        self.stored |= {n: TripTable(self.spark, self.catalog.tables[n]) for n in opened}
+        return opened
+
     def create_reference_table(self, name: str, df: DataFrame) -> None:
         """A small table that joins are given a full copy of."""
         self.catalog.references[name] = df
@@ -118,5 +134,5 @@ class TrajSession:
         body = re.sub(r"intersects\(\s*([\w.]+)\s*,\s*'(POLYGON[^']*)'\s*\)", lambda m: f"intersects_ring({m[1]}, {_ring_sql(m[2])})", tagged.text, flags=re.IGNORECASE)
         body = re.sub(r"intersects\(\s*([\w.]+)\s*,\s*([\w.]+)\s*\)", r"intersects_ring(\1, \2)", body, flags=re.IGNORECASE)
         body = re.sub(r"overlaps\(\s*([\w.]+)\s*,\s*period\(([^()]*)\)\s*\)", r"overlaps_period(\1, \2)", body, flags=re.IGNORECASE)
-        body = re.sub(r"ever_(gt|ge)\(\s*speed\(\s*([\w.]+)\s*\)\s*,\s*([^()]*?)\)", lambda m: f"(max_speed({m[2]}) {'>' if m[1] == 'gt' else '>='} {m[3]})", body, flags=re.IGNORECASE)
+        body = _COMPARED.sub(lambda m: f"{_QUANTIFIER[m[1].lower()]}(speeds({m[3]}), s -> s {_RELATION[m[2].lower()]} ({m[4]}))", body)
         return self.spark.sql(body)

@@ -47,12 +47,12 @@ def cumulative_length(units: DataFrame) -> DataFrame:
     return run.select("trip_id", "t0", (F.col("v1") - F.col("d")).alias("v0"), "t1", "v1")
 
 
-_COMPARE = {">": lambda a, b: a > b, "<": lambda a, b: a < b, ">=": lambda a, b: a >= b, "<=": lambda a, b: a <= b, "=": lambda a, b: a == b, "<>": lambda a, b: a != b}
+COMPARE = {">": lambda a, b: a > b, "<": lambda a, b: a < b, ">=": lambda a, b: a >= b, "<=": lambda a, b: a <= b, "=": lambda a, b: a == b, "<>": lambda a, b: a != b}
 
 
 def _reached(op: str, value: float) -> Column:
     """Whether a stretch from v0 to v1 ever stands in the relation to the value."""
-    test = _COMPARE[op]
+    test = COMPARE[op]
     ends = test(F.col("v0"), F.lit(value)) | test(F.col("v1"), F.lit(value))
     return ends | F.lit(value).between(F.least("v0", "v1"), F.greatest("v0", "v1")) if op == "=" else ends
 
@@ -64,7 +64,7 @@ def ever(tfloat: DataFrame, op: str, value: float) -> DataFrame:
 
 def always(tfloat: DataFrame, op: str, value: float) -> DataFrame:
     """trip_id of those that always compare so: every end does, which for a linear stretch is enough but for <>."""
-    test = _COMPARE[op]
+    test = COMPARE[op]
     both = test(F.col("v0"), F.lit(value)) & test(F.col("v1"), F.lit(value))
     if op == "<>":
         both = both & ~F.lit(value).between(F.least("v0", "v1"), F.greatest("v0", "v1"))
