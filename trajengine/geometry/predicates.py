@@ -77,8 +77,8 @@ def edges(ring: Column) -> Column:
     return F.transform(ring, lambda p, i: F.struct(p["x"].alias("ax"), p["y"].alias("ay"), F.get(ring, (i + 1) % F.size(ring))["x"].alias("bx"), F.get(ring, (i + 1) % F.size(ring))["y"].alias("by")))
 
 
-def point_in_ring(x: Column, y: Column, ring: Column) -> Column:
-    """Even-odd rule; boundary points are inside. The ring may be concave."""
+def point_in_ring(x: Column, y: Column, ring: Column | None = None, around: Column | None = None) -> Column:
+    """Even-odd rule; boundary points are inside. The ring may be concave; its edges may be given instead."""
 
     def crosses(e: Column) -> Column:
         up = (e["ay"] > y) != (e["by"] > y)
@@ -88,12 +88,13 @@ def point_in_ring(x: Column, y: Column, ring: Column) -> Column:
     def on(e: Column) -> Column:
         return (side(e["ax"], e["ay"], e["bx"], e["by"], x, y) == 0) & x.between(F.least(e["ax"], e["bx"]), F.greatest(e["ax"], e["bx"])) & y.between(F.least(e["ay"], e["by"]), F.greatest(e["ay"], e["by"]))
 
-    around = edges(ring)
+    around = edges(ring) if around is None else around
     return F.exists(around, on) | (F.size(F.filter(around, crosses)) % 2 == 1)
 
 
-def unit_meets_ring(ring: Column) -> Column:
-    """Whether some point of a unit is in a simple polygon: an end inside, or an edge crossed."""
+def unit_meets_ring(ring: Column | None = None, around: Column | None = None) -> Column:
+    """Whether some point of a unit is in a simple polygon, by its ring or its edges: an end inside, or an edge crossed."""
+    around = edges(ring) if around is None else around
     x0, y0, x1, y1 = (F.col(c) for c in ("x0", "y0", "x1", "y1"))
 
     def cut(e: Column) -> Column:
@@ -101,7 +102,7 @@ def unit_meets_ring(ring: Column) -> Column:
         c, d = side(e["ax"], e["ay"], e["bx"], e["by"], x0, y0), side(e["ax"], e["ay"], e["bx"], e["by"], x1, y1)
         return (F.signum(a) * F.signum(b) <= 0) & (F.signum(c) * F.signum(d) <= 0) & ((a != 0) | (b != 0) | (c != 0) | (d != 0))
 
-    return point_in_ring(x0, y0, ring) | point_in_ring(x1, y1, ring) | F.exists(edges(ring), cut)
+    return point_in_ring(x0, y0, around=around) | point_in_ring(x1, y1, around=around) | F.exists(around, cut)
 
 
 def ring_of(corners: list[tuple[float, float]]) -> Column:

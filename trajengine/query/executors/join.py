@@ -13,21 +13,41 @@ from trajengine.storage import TripTable
 BROADCAST_ROWS = 50_000
 
 
+def _once(table: TripTable, rows: DataFrame) -> DataFrame:
+    """One copy of each trip: its home partition holds all of it, and so meets whatever the trip meets. Pieces stay."""
+    return rows if table.cut else rows.where("is_home")
+
+
 def _near() -> Column:
     return G.meets_box({"x": (F.col("xmin"), F.col("xmax")), "y": (F.col("ymin"), F.col("ymax"))})
 
 
-def met_regions(rows: DataFrame, regions: DataFrame, cell: float = 500.0) -> DataFrame:
-    """(id, trip_id, part columns...) of units that meet a region (id, ring, box); one row for each unit and region."""
-    named = regions.select(F.col("id").alias("region_id"), "ring", "xmin", "xmax", "ymin", "ymax")
-    if named.limit(BROADCAST_ROWS + 1).count() <= BROADCAST_ROWS:
-        return rows.join(F.broadcast(named), _near()).where(G.unit_meets_ring(F.col("ring")))
-    cells = lambda lo, hi: F.sequence(F.floor(lo / cell), F.floor(hi / cell))
-    a = rows.withColumn("gx", F.explode(cells(F.least("x0", "x1"), F.greatest("x0", "x1")))).withColumn("gy", F.explode(cells(F.least("y0", "y1"), F.greatest("y0", "y1"))))
-    b = named.withColumn("gx", F.explode(cells(F.col("xmin"), F.col("xmax")))).withColumn("gy", F.explode(cells(F.col("ymin"), F.col("ymax"))))
+def met_regions(rows: DataFrame, regions: DataFrame) -> DataFrame:
+    """(region_id, columns of rows...) of units that meet a region (id, ring, box); one row for each unit and region.
+
+    Units and regions meet by equality of grid cells, as wide as a region is on average; regions are broadcast if they are few.
+    """
+    named = regions.select(F.col("id").alias("region_id"), "xmin", "xmax", "ymin", "ymax", G.edges(F.col("ring")).alias("__edges"))
+    side = F.greatest(F.col("xmax") - F.col("xmin"), F.col("ymax") - F.col("ymin"))
+    n, mean, most, *corners = named.agg(F.count(F.lit(1)), F.avg(side), F.max(side), F.min("xmin"), F.max("xmax"), F.min("ymin"), F.max("ymax")).first()
+    if not n:
+        return rows.limit(0).crossJoin(named).drop("xmin", "xmax", "ymin", "ymax", "__edges")
+    # One region that is much larger than the others makes at most some hundreds of cells.
+    cell = max(mean, most / 16, 1e-9)
+    at = lambda c: F.floor(c / cell)
+
+    def cells(lo: Column, hi: Column, least: float, greatest: float) -> Column:
+        """Cells from lo to hi that some region may be in; none gives no row."""
+        first, last = F.greatest(at(lo), at(F.lit(least))), F.least(at(hi), at(F.lit(greatest)))
+        return F.explode(F.when(first <= last, F.sequence(first, last)))
+
+    x, y = ((F.least(f"{a}0", f"{a}1"), F.greatest(f"{a}0", f"{a}1")) for a in "xy")
+    dealt = rows.withColumn("gx", cells(*x, *corners[:2])).withColumn("gy", cells(*y, *corners[2:]))
+    placed = named.withColumn("gx", F.explode(F.sequence(at(F.col("xmin")), at(F.col("xmax"))))).withColumn("gy", F.explode(F.sequence(at(F.col("ymin")), at(F.col("ymax")))))
     # Of the cells that both cover, the one of the lower corner of what they share keeps the pair.
-    own = (F.col("gx") == F.floor(F.greatest(F.least("x0", "x1"), F.col("xmin")) / cell)) & (F.col("gy") == F.floor(F.greatest(F.least("y0", "y1"), F.col("ymin")) / cell))
-    return a.join(b, ["gx", "gy"]).where(_near() & own).where(G.unit_meets_ring(F.col("ring"))).drop("gx", "gy")
+    own = (F.col("gx") == at(F.greatest(x[0], F.col("xmin")))) & (F.col("gy") == at(F.greatest(y[0], F.col("ymin"))))
+    pairs = dealt.join(F.broadcast(placed) if n <= BROADCAST_ROWS else placed, ["gx", "gy"]).where(own & _near())
+    return pairs.where(G.unit_meets_ring(around=F.col("__edges"))).drop("gx", "gy", "xmin", "xmax", "ymin", "ymax", "__edges")
 
 
 def broadcast_join(table: TripTable, regions: DataFrame, periods: DataFrame | None = None, dedupe: str = "identity") -> DataFrame:
@@ -35,7 +55,7 @@ def broadcast_join(table: TripTable, regions: DataFrame, periods: DataFrame | No
 
     dedupe='identity' gives one row for each trip, region and period; 'projected' one for each trip and region.
     """
-    rows = designate_by_reference(table, regions, "space")
+    rows = _once(table, designate_by_reference(table, regions, "space"))
     met = met_regions(rows, regions).select("region_id", "trip_id", "b_tmin", "b_tmax").distinct()
     if periods is None:
         return met.select("region_id", "trip_id")
@@ -46,16 +66,13 @@ def broadcast_join(table: TripTable, regions: DataFrame, periods: DataFrame | No
 
 def port_visits(table: TripTable, ports: DataFrame, period: tuple[int, int], ship: Column) -> DataFrame:
     """(region_id, n_ships): distinct ships that were in each port's area during the period."""
-    rows = designate_by_reference(table, ports, "space").where((F.col("t1") >= period[0]) & (F.col("t0") <= period[1]))
+    rows = _once(table, designate_by_reference(table, ports, "space")).where((F.col("t1") >= period[0]) & (F.col("t0") <= period[1]))
     u_in, u_out = G.slab({"t": period})
-    met = met_regions(rows, ports)
-    # The stretch in the period, not the whole unit, must meet the port.
-    clipped = met.withColumn("__a", u_in).withColumn("__b", u_out).where("__a <= __b")
     at = lambda a, u: F.col(f"{a}0") + F.col(u) * (F.col(f"{a}1") - F.col(f"{a}0"))
-    moved = clipped.select("region_id", "trip_id", "ring", at("x", "__a").alias("x0"), at("y", "__a").alias("y0"), at("x", "__b").alias("x1"), at("y", "__b").alias("y1"))
-    # An aggregate, not a filter: a filter would be pushed below with the clipping repeated in each of its terms.
-    hits = moved.groupBy("region_id", "trip_id").agg(F.bool_or(G.unit_meets_ring(F.col("ring"))).alias("hit")).where("hit")
-    return hits.groupBy("region_id").agg(F.countDistinct(ship).alias("n_ships"))
+    # The stretch in the period, not the whole unit, must meet the port.
+    clipped = rows.withColumn("__a", u_in).withColumn("__b", u_out).where("__a <= __b")
+    moved = clipped.select("trip_id", at("x", "__a").alias("x0"), at("y", "__a").alias("y0"), at("x", "__b").alias("x1"), at("y", "__b").alias("y1"))
+    return met_regions(moved, ports).groupBy("region_id").agg(F.countDistinct(ship).alias("n_ships"))
 
 
 def trips_in_periods(table: TripTable, periods: DataFrame) -> DataFrame:
