@@ -93,7 +93,9 @@ def write_layout(spark: SparkSession, units: DataFrame, method: str, m: int, pat
     began = time.time()
     rows = partitioned(units, method, m, **options).join(trip_boxes(units).drop("n_points"), "trip_id")
     order = [c for c in LOCAL_INDEX[local_index] if c in rows.columns]
-    placed = rows.repartition("part_id").sortWithinPartitions("part_id", *order)
+    # A single partition is written by many tasks, as several files.
+    spread = [F.pmod(F.xxhash64("trip_id"), F.lit(m))] if method == "full_scan" else []
+    placed = rows.repartition("part_id", *spread).sortWithinPartitions("part_id", *order)
     placed.write.mode("overwrite").partitionBy("part_id").parquet(path)
     entry = TableEntry(name, "trip_id", method, "cut" if method in CUTS else "whole", path, local_index)
     table = TripTable(spark, entry)
