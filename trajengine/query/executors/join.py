@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
+import uuid
+
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from trajengine.geometry import predicates as G
 from trajengine.query.designator import designate_by_reference
-from trajengine.storage import TripTable
+from trajengine.storage import TripTable, shared_root
 
 #: Rows of a reference table that are broadcast; larger ones are joined by grid cells.
 BROADCAST_ROWS = 50_000
@@ -84,25 +86,44 @@ def trips_in_periods(table: TripTable, periods: DataFrame) -> DataFrame:
 def trip_trip_join(units: DataFrame, distance: float, cell: float, bucket: int) -> DataFrame:
     """(a, b): pairs of trips, a < b, that are ever within a distance of each other.
 
-    Units are dealt to cells of space and time, grown by the distance on one side, and meet by equality of cells.
+    Trips with the same units are one class: its lowest id is joined for all of them, and pairs of classes are expanded last.
+    Units are dealt to cells of space and time, grown by the distance on one side, and meet by equality of cells; cells
+    are centred on multiples of their width.
     """
-    span = lambda p, q, w, grow: F.explode(F.sequence(F.floor((F.least(p, q) - grow) / w), F.floor((F.greatest(p, q) + grow) / w)))
-    real = units.where("t1 > t0").select("trip_id", "t0", "x0", "y0", "t1", "x1", "y1")
+    spark, fields = units.sparkSession, ["t0", "x0", "y0", "t1", "x1", "y1"]
+    path = f"{shared_root(spark)}/trajengine/classes-{uuid.uuid4().hex}"
+    paths = units.where("t1 > t0").groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct(*fields))).alias("path"))
+    found = paths.groupBy("path").agg(F.array_sort(F.collect_list("trip_id")).alias("ids")).select(F.col("ids")[0].alias("trip_id"), "ids", "path")
+    found.write.parquet(path)
+    classes = spark.read.schema(found.schema).parquet(path)
+    real = classes.select("trip_id", F.inline("path"))
 
     def dealt(grow: float, name: str) -> DataFrame:
-        out = real.withColumn("kx", span("x0", "x1", cell, grow)).withColumn("ky", span("y0", "y1", cell, grow)).withColumn("kt", span("t0", "t1", bucket, 0))
-        return out.select("kx", "ky", "kt", *(F.col(c).alias(f"{name}_{c}") for c in real.columns))
-
-    pairs = dealt(0.0, "a").join(dealt(distance, "b"), ["kx", "ky", "kt"]).where("a_trip_id < b_trip_id")
+        out, ends = real, {"x": (cell, grow, 0.5), "y": (cell, grow, 0.5), "t": (bucket, 0, 0)}
+        for a, (w, g, half) in ends.items():
+            low, high = F.floor((F.least(f"{a}0", f"{a}1") - g) / w + half), F.floor((F.greatest(f"{a}0", f"{a}1") + g) / w + half)
+            out = out.withColumn(f"l{a}", low).withColumn(f"k{a}", F.explode(F.sequence(low, high)))
+        return out.select("kx", "ky", "kt", *(F.col(c).alias(f"{name}_{c}") for c in ("lx", "ly", "lt", *real.columns)))
+
+    pairs = dealt(0.0, "a").join(dealt(distance, "b"), ["kx", "ky", "kt"])
+    # Of the cells that both cover, the lowest one keeps the pair.
+    for a in "xyt":
+        pairs = pairs.where(F.col(f"k{a}") == F.greatest(f"a_l{a}", f"b_l{a}"))
+    pairs = pairs.where("a_trip_id < b_trip_id and a_t0 <= b_t1 and b_t0 <= a_t1")
     lo, hi = F.greatest("a_t0", "b_t0").cast("double"), F.least("a_t1", "b_t1").cast("double")
-    pairs = pairs.withColumn("lo", lo).withColumn("hi", hi).where("lo <= hi").dropDuplicates(["a_trip_id", "a_t0", "b_trip_id", "b_t0"])
 
     def at(s: str, axis: str, t) -> Column:
         p, q = F.col(f"{s}_{axis}0"), F.col(f"{s}_{axis}1")
         return p + (q - p) * ((t - F.col(f"{s}_t0")) / (F.col(f"{s}_t1") - F.col(f"{s}_t0")))
 
-    p = {a: at("a", a, F.col("lo")) - at("b", a, F.col("lo")) for a in "xy"}
-    d = {a: at("a", a, F.col("hi")) - at("b", a, F.col("hi")) - p[a] for a in "xy"}
+    p = {a: at("a", a, lo) - at("b", a, lo) for a in "xy"}
+    d = {a: at("a", a, hi) - at("b", a, hi) - p[a] for a in "xy"}
     s = F.greatest(F.lit(0.0), F.least(F.lit(1.0), F.coalesce(F.try_divide(-(p["x"] * d["x"] + p["y"] * d["y"]), d["x"] * d["x"] + d["y"] * d["y"]), F.lit(0.0))))
     near = (p["x"] + s * d["x"]) * (p["x"] + s * d["x"]) + (p["y"] + s * d["y"]) * (p["y"] + s * d["y"])
-    return pairs.where(near <= distance * distance).select(F.col("a_trip_id").alias("a"), F.col("b_trip_id").alias("b")).distinct()
+    # An aggregate, not a filter: it evaluates what the terms share once; in a filter they make code too long to be compiled.
+    least = pairs.groupBy(F.col("a_trip_id").alias("a"), F.col("b_trip_id").alias("b")).agg(F.min(near).alias("d2"))
+    met = least.where(F.col("d2") <= distance * distance).select("a", "b")
+    ids = lambda of, name: classes.select(F.col("trip_id").alias(of), F.col("ids").alias(name))
+    across = met.join(ids("a", "as"), "a").join(ids("b", "bs"), "b").select(F.explode("as").alias("p"), "bs").select("p", F.explode("bs").alias("q"))
+    within = classes.where(F.size("ids") > 1).select(F.explode("ids").alias("p"), "ids").select("p", F.explode("ids").alias("q")).where("p < q")
+    return across.select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).unionAll(within.select(F.col("p").alias("a"), F.col("q").alias("b")))
