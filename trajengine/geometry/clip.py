@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from trajengine.geometry.predicates import edges, point_in_ring, side, slab
+from trajengine.geometry.predicates import edges, meets_box, point_in_ring, side, slab
 
 
 def clip_to_box(units: DataFrame, box: dict) -> DataFrame:
@@ -33,11 +33,39 @@ def crossings(ring: Column) -> Column:
     return F.array_distinct(F.array_sort(F.concat(F.array(F.lit(0.0)), inner, F.array(F.lit(1.0)))))
 
 
+def _touched(ring: Column) -> Column:
+    """Parameters where a unit may meet a ring in a single point: its own ends in the ring, and corners that lie on it."""
+    x0, y0, x1, y1 = (F.col(c) for c in ("x0", "y0", "x1", "y1"))
+    dx, dy = x1 - x0, y1 - y0
+
+    def at(p: Column) -> Column:
+        u = F.when(F.abs(dx) >= F.abs(dy), F.try_divide(p["x"] - x0, dx)).otherwise(F.try_divide(p["y"] - y0, dy))
+        return F.when((side(x0, y0, x1, y1, p["x"], p["y"]) == 0) & u.between(0, 1), u)
+
+    ends = F.array(F.when(point_in_ring(x0, y0, ring), 0.0), F.when(point_in_ring(x1, y1, ring), 1.0))
+    return F.array_distinct(F.filter(F.concat(ends, F.transform(ring, at)), lambda u: u.isNotNull()))
+
+
 def clip_to_ring(units: DataFrame, ring: Column) -> DataFrame:
-    """Stretches of units inside a simple polygon, concave or not."""
-    cut = units.withColumn("__u", crossings(ring))
+    """Stretches of units inside a simple polygon, concave or not; where a unit only touches it, a stretch without length."""
+    near = meets_box({a: (F.array_min(ring[a]), F.array_max(ring[a])) for a in "xy"})
+    cut = units.where(near).withColumn("__u", crossings(ring))
     pairs = F.transform(F.sequence(F.lit(0), F.size("__u") - 2), lambda i: F.struct(F.get(F.col("__u"), i).alias("a"), F.get(F.col("__u"), i + 1).alias("b")))
-    each = cut.withColumn("__p", F.explode(pairs)).withColumn("__in", F.col("__p.a")).withColumn("__out", F.col("__p.b"))
-    middle = (F.col("__in") + F.col("__out")) / 2
-    inside = point_in_ring(F.col("x0") + middle * (F.col("x1") - F.col("x0")), F.col("y0") + middle * (F.col("y1") - F.col("y0")), ring)
-    return _stretch(each.where(inside))
+    x0, y0, x1, y1 = (F.col(c) for c in ("x0", "y0", "x1", "y1"))
+
+    def inside(p: Column) -> Column:
+        u = (p["a"] + p["b"]) / 2
+        x, y = x0 + u * (x1 - x0), y0 + u * (y1 - y0)
+
+        def along(e: Column) -> Column:
+            """A unit on the line of an edge stays on it, whatever the middle is rounded to."""
+            on = (side(e["ax"], e["ay"], e["bx"], e["by"], x0, y0) == 0) & (side(e["ax"], e["ay"], e["bx"], e["by"], x1, y1) == 0)
+            return on & x.between(F.least(e["ax"], e["bx"]), F.greatest(e["ax"], e["bx"])) & y.between(F.least(e["ay"], e["by"]), F.greatest(e["ay"], e["by"]))
+
+        return point_in_ring(x, y, ring) | F.exists(edges(ring), along)
+
+    cut = cut.withColumn("__in", F.filter(pairs, inside))
+    # A corner's parameter by another division may differ from a crossing's in its last bits.
+    apart = F.filter(_touched(ring), lambda u: ~F.exists("__in", lambda p: u.between(p["a"] - 1e-9, p["b"] + 1e-9)))
+    each = cut.withColumn("__p", F.explode(F.concat("__in", F.transform(apart, lambda u: F.struct(u.alias("a"), u.alias("b"))))))
+    return _stretch(each.withColumn("__in", F.col("__p.a")).withColumn("__out", F.col("__p.b")))
