@@ -6,7 +6,7 @@ import pytest
 from conftest import units_of
 from pyspark.sql import functions as F
 
-from trajengine import carriers
+from trajengine import carriers, queries
 from trajengine.geometry import predicates as G
 from trajengine.query.executors import join
 from trajengine.storage import write_layout
@@ -77,3 +77,10 @@ def test_full_scan_is_one_partition_in_many_files(spark, walks, tmp_path):
     finally:
         spark.conf.set("spark.sql.adaptive.enabled", "true")
     assert apart.rows().select(F.input_file_name()).distinct().count() > 1
+
+
+@pytest.mark.parametrize("name", ["port_visits_n1000"])
+def test_units_and_ports_make_no_nested_loop(spark, sf, name):
+    plan = queries.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    # Only the catalogue's few rows meet the ports that way, to prune partitions.
+    assert not [x for x in plan.splitlines() if "NestedLoopJoin" in x and "LeftSemi" not in x]
