@@ -79,7 +79,7 @@ def test_full_scan_is_one_partition_in_many_files(spark, walks, tmp_path):
     assert apart.rows().select(F.input_file_name()).distinct().count() > 1
 
 
-@pytest.mark.parametrize("name", ["port_visits_n1000"])
+@pytest.mark.parametrize("name", ["port_visits_n1000", "port_visits_tiled"])
 def test_units_and_ports_make_no_nested_loop(spark, sf, name):
     plan = queries.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
     # Only the catalogue's few rows meet the ports that way, to prune partitions.
