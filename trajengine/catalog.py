@@ -6,6 +6,8 @@ from dataclasses import asdict, dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 
+from trajengine.frames import local_frame
+
 
 @dataclass
 class Partition:
@@ -67,7 +69,7 @@ class Catalog:
     def partition_rows(self, name: str) -> DataFrame:
         rows = [(name, p.part_id, *(float(x) for b in (p.piece_box, p.trip_box) for a in "xyt" for x in b[a]), p.n_units, p.n_trips) for p in self.tables[name].partitions]
         columns = ", ".join(f"{k}_{a}{m} double" for k in ("piece", "trip") for a in "xyt" for m in ("min", "max"))
-        return self.spark.createDataFrame(rows, f"table string, part_id int, {columns}, n_units long, n_trips long")
+        return local_frame(self.spark, rows, f"table string, part_id int, {columns}, n_units long, n_trips long")
 
     def predicate_rows(self) -> DataFrame:
         return self.spark.createDataFrame(PREDICATES, "name string, operands string, prunes_on string, exactness string, decompose string")

@@ -89,7 +89,7 @@ def point_in_ring(x: Column, y: Column, ring: Column | None = None, around: Colu
         return (side(e["ax"], e["ay"], e["bx"], e["by"], x, y) == 0) & x.between(F.least(e["ax"], e["bx"]), F.greatest(e["ax"], e["bx"])) & y.between(F.least(e["ay"], e["by"]), F.greatest(e["ay"], e["by"]))
 
     around = edges(ring) if around is None else around
-    return F.exists(around, on) | (F.size(F.filter(around, crosses)) % 2 == 1)
+    return (F.size(F.filter(around, crosses)) % 2 == 1) | F.exists(around, on)
 
 
 def unit_meets_ring(ring: Column | None = None, around: Column | None = None) -> Column:

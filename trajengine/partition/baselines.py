@@ -32,7 +32,8 @@ def day_quadtree(units: DataFrame, w: int, extent_clip: dict | None = None) -> D
     if extent_clip:
         inside = [F.col(f"{a}{e}").between(lo, hi) for a, (lo, hi) in extent_clip.items() for e in (0, 1)]
         units = units.where(reduce(lambda p, q: p & q, inside))
-    return partition_hierarchical(units, w, slices="day", placement="center")[0]
+    boxes = trip_boxes(units.drop("n_points")) if extent_clip else None  # of what is left of the trips
+    return partition_hierarchical(units, w, slices="day", placement="center", boxes=boxes)[0]
 
 
 def _bands(value: Column, cuts: list[float]) -> Column:

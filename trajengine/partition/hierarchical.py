@@ -11,6 +11,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from trajengine.carriers import DAY
+from trajengine.frames import local_frame
 from trajengine.partition import zorder
 from trajengine.temporal.units import trip_boxes
 
@@ -115,6 +116,11 @@ def _assign(leaves: list[Leaf], w: int, how: str) -> None:
 
 def placements(boxes: DataFrame, plan: HierarchicalPlan, placement: str = "overlap") -> DataFrame:
     """(trip_id, part_id), once each: where the trips are copied to."""
+    return _met_leaves(boxes, plan, placement).distinct()
+
+
+def _met_leaves(boxes: DataFrame, plan: HierarchicalPlan, placement: str) -> DataFrame:
+    """(trip_id, part_id) of each leaf that a trip meets."""
     spark = boxes.sparkSession
     now = _sliced(boxes, plan.extent, plan.slices, plan.slice_length)
     if placement == "center":
@@ -124,7 +130,7 @@ def placements(boxes: DataFrame, plan: HierarchicalPlan, placement: str = "overl
         split = [(s, c) for s, lv, c in plan.inner if lv == level]
         if not split:
             break
-        inner = F.broadcast(spark.createDataFrame(split, "in_slice int, in_code long"))
+        inner = F.broadcast(local_frame(spark, split, "in_slice int, in_code long"))
         now = now.join(inner, (F.col("slice") == F.col("in_slice")) & (F.col("level") == level) & (F.col("code") == F.col("in_code")), "left")
         deeper = F.col("in_code").isNotNull()
         child = now.withColumn("__k", F.explode(F.when(deeper, F.array(*map(F.lit, range(4)))).otherwise(F.array(F.lit(-1)))))
@@ -137,15 +143,15 @@ def placements(boxes: DataFrame, plan: HierarchicalPlan, placement: str = "overl
             F.when(deeper, level + 1).otherwise(F.col("level")).alias("level"), F.when(deeper, F.shiftleft("code", 2) + F.col("__k")).otherwise(F.col("code")).alias("code"),
             F.when(deeper, 2 * F.col("cx") + kx).otherwise(F.col("cx")).alias("cx"), F.when(deeper, 2 * F.col("cy") + ky).otherwise(F.col("cy")).alias("cy"),
         )
-    leaves = F.broadcast(spark.createDataFrame([(x.slice, x.level, x.code, x.part) for x in plan.leaves], "slice int, level int, code long, part_id int"))
-    return now.join(leaves, ["slice", "level", "code"]).select("trip_id", "part_id").distinct()
+    leaves = F.broadcast(local_frame(spark, [(x.slice, x.level, x.code, x.part) for x in plan.leaves], "slice int, level int, code long, part_id int"))
+    return now.join(leaves, ["slice", "level", "code"]).select("trip_id", "part_id")
 
 
-def partition_hierarchical(units: DataFrame, w: int, placement: str = "overlap", **options) -> tuple[DataFrame, HierarchicalPlan]:
+def partition_hierarchical(units: DataFrame, w: int, placement: str = "overlap", boxes: DataFrame | None = None, **options) -> tuple[DataFrame, HierarchicalPlan]:
     """(units with part_id and is_home, the plan): whole trips, one copy of each marked as home."""
-    boxes = trip_boxes(units)
+    boxes = trip_boxes(units) if boxes is None else boxes
     plan = plan_hierarchical(boxes, w, **options)
-    where = placements(boxes, plan, placement)
-    home = where.groupBy("trip_id").agg(F.min("part_id").alias("home"))
-    placed = where.join(home, "trip_id").select("trip_id", "part_id", (F.col("part_id") == F.col("home")).alias("is_home"))
-    return units.join(placed, "trip_id").withColumn("u0", F.lit(0.0)).withColumn("u1", F.lit(1.0)), plan
+    # No more parts for a trip than there are partitions.
+    where = _met_leaves(boxes, plan, placement).groupBy("trip_id").agg(F.collect_set("part_id").alias("__parts"))
+    placed = units.join(where, "trip_id").withColumn("__home", F.array_min("__parts")).withColumn("part_id", F.explode("__parts"))
+    return placed.select(*units.columns, "part_id", (F.col("part_id") == F.col("__home")).alias("is_home"), F.lit(0.0).alias("u0"), F.lit(1.0).alias("u1")), plan

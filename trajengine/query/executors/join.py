@@ -24,16 +24,33 @@ def _near() -> Column:
     return G.meets_box({"x": (F.col("xmin"), F.col("xmax")), "y": (F.col("ymin"), F.col("ymax"))})
 
 
+def _diagonals(ring: Column) -> dict[str, Column]:
+    """The extents of a ring along both diagonals; with its box they make the octagon around it."""
+    out = {}
+    for name, along in (("s", lambda p: p["x"] + p["y"]), ("d", lambda p: p["x"] - p["y"])):
+        out |= {f"__{name}min": F.array_min(F.transform(ring, along)), f"__{name}max": F.array_max(F.transform(ring, along))}
+    return out
+
+
+def _near_diagonally() -> Column:
+    """Whether a unit may meet a ring by their extents along the diagonals; sums are rounded, so with some slack."""
+    slack = 1e-9 * (sum((F.abs(c) for c in ("x0", "y0", "x1", "y1", "xmin", "xmax", "ymin", "ymax")), F.lit(0.0)))
+    ends = {"s": [F.col(f"x{i}") + F.col(f"y{i}") for i in (0, 1)], "d": [F.col(f"x{i}") - F.col(f"y{i}") for i in (0, 1)]}
+    tests = [(F.greatest(*e) + slack >= F.col(f"__{n}min")) & (F.least(*e) - slack <= F.col(f"__{n}max")) for n, e in ends.items()]
+    return tests[0] & tests[1]
+
+
 def met_regions(rows: DataFrame, regions: DataFrame) -> DataFrame:
     """(region_id, columns of rows...) of units that meet a region (id, ring, box); one row for each unit and region.
 
     Units and regions meet by equality of grid cells, as wide as a region is on average; regions are broadcast if they are few.
     """
-    named = regions.select(F.col("id").alias("region_id"), "xmin", "xmax", "ymin", "ymax", G.edges(F.col("ring")).alias("__edges"))
+    diagonals = _diagonals(F.col("ring"))
+    named = regions.select(F.col("id").alias("region_id"), "xmin", "xmax", "ymin", "ymax", *(c.alias(n) for n, c in diagonals.items()), G.edges(F.col("ring")).alias("__edges"))
     side = F.greatest(F.col("xmax") - F.col("xmin"), F.col("ymax") - F.col("ymin"))
     n, mean, most, *corners = named.agg(F.count(F.lit(1)), F.avg(side), F.max(side), F.min("xmin"), F.max("xmax"), F.min("ymin"), F.max("ymax")).first()
     if not n:
-        return rows.limit(0).crossJoin(named).drop("xmin", "xmax", "ymin", "ymax", "__edges")
+        return rows.limit(0).crossJoin(named).drop("xmin", "xmax", "ymin", "ymax", "__edges", *diagonals)
     # One region that is much larger than the others makes at most some hundreds of cells.
     cell = max(mean, most / 16, 1e-9)
     at = lambda c: F.floor(c / cell)
@@ -49,7 +66,9 @@ def met_regions(rows: DataFrame, regions: DataFrame) -> DataFrame:
     # Of the cells that both cover, the one of the lower corner of what they share keeps the pair.
     own = (F.col("gx") == at(F.greatest(x[0], F.col("xmin")))) & (F.col("gy") == at(F.greatest(y[0], F.col("ymin"))))
     pairs = dealt.join(F.broadcast(placed) if n <= BROADCAST_ROWS else placed, ["gx", "gy"]).where(own & _near())
-    return pairs.where(G.unit_meets_ring(around=F.col("__edges"))).drop("gx", "gy", "xmin", "xmax", "ymin", "ymax", "__edges")
+    # Plain comparisons leave few pairs for the exact test, whose lambdas are not compiled.
+    exact = _near_diagonally() & G.unit_meets_ring(around=F.col("__edges"))
+    return pairs.where(exact).drop("gx", "gy", "xmin", "xmax", "ymin", "ymax", "__edges", *diagonals)
 
 
 def broadcast_join(table: TripTable, regions: DataFrame, periods: DataFrame | None = None, dedupe: str = "identity") -> DataFrame:

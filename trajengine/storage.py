@@ -19,7 +19,7 @@ from trajengine.partition.cutter import cut_units
 from trajengine.partition.hierarchical import partition_hierarchical
 from trajengine.partition.merge import merge_tiles
 from trajengine.partition.tiling import build_tiles
-from trajengine.temporal.units import normalised, to_units, trip_boxes, vertices
+from trajengine.temporal.units import normalised, to_units, vertices, with_boxes
 
 #: Sort order in a partition for each kind of local index.
 LOCAL_INDEX = {"none": [], "rtree": ["x0", "y0", "t0"], "octree": ["tile_code", "t0"], "btree": ["trip_id", "seq"]}
@@ -91,7 +91,10 @@ def _vertices4(units: DataFrame) -> DataFrame:
 def write_layout(spark: SparkSession, units: DataFrame, method: str, m: int, path: str, name: str = "trips", local_index: str = "octree", **options) -> TripTable:
     """Partitions, writes and registers; part_id directories, each sorted by the local index."""
     began = time.time()
-    rows = partitioned(units, method, m, **options).join(trip_boxes(units).drop("n_points"), "trip_id")
+    # Planning and placing read the units several times; where they come from is read once.
+    boxed = with_boxes(units)
+    boxed.write.mode("overwrite").parquet(f"{path}-units")
+    rows = partitioned(spark.read.schema(boxed.schema).parquet(f"{path}-units"), method, m, **options).drop("n_points")
     order = [c for c in LOCAL_INDEX[local_index] if c in rows.columns]
     # A single partition is written by many tasks, as several files.
     spread = [F.pmod(F.xxhash64("trip_id"), F.lit(m))] if method == "full_scan" else []
@@ -101,6 +104,8 @@ def write_layout(spark: SparkSession, units: DataFrame, method: str, m: int, pat
     table = TripTable(spark, entry)
     fields = [f for f in placed.schema.fields if f.name != "part_id"]
     table._schema = T.StructType([*fields, T.StructField("part_id", T.IntegerType())])
+    folder = spark._jvm.org.apache.hadoop.fs.Path(f"{path}-units")
+    folder.getFileSystem(spark._jsc.hadoopConfiguration()).delete(folder, True)
     entry.partitions = survey_partitions(table.rows())
     entry.build_seconds = time.time() - began
     return table
@@ -125,7 +130,8 @@ _BUILT: dict[tuple, TripTable] = {}
 
 
 def carrier_units(spark: SparkSession, sf_dir: str, carrier: str) -> DataFrame:
-    return to_units(normalised(carriers.load(spark, sf_dir, carrier)))
+    # Dealt by trip once: for the points of an instant, for the path and for the boxes.
+    return to_units(normalised(carriers.load(spark, sf_dir, carrier).repartition("trip_id")))
 
 
 def layout(spark: SparkSession, sf_dir: str, carrier: str, method: str, m: int = 36, **options) -> TripTable:

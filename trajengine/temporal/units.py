@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.window import Window
 
@@ -31,9 +31,23 @@ def to_units(points: DataFrame) -> DataFrame:
 
 def trip_boxes(units: DataFrame) -> DataFrame:
     """(trip_id, b_xmin, ..., b_tmax, n_points): one row for each trip."""
+    boxes = _boxes(units)
+    if not set(boxes) - set(units.columns):
+        return units.select("trip_id", *boxes).distinct()
+    return units.groupBy("trip_id").agg(*(c.alias(n) for n, c in boxes.items()))
+
+
+def _boxes(units: DataFrame) -> dict[str, Column]:
+    """Aggregates over the units of a trip, by name."""
     axes = [a for a in ("x", "y", "z", "t") if f"{a}0" in units.columns]
-    ends = [F.min(F.least(f"{a}0", f"{a}1")).alias(f"b_{a}min") for a in axes] + [F.max(F.greatest(f"{a}0", f"{a}1")).alias(f"b_{a}max") for a in axes]
-    return units.groupBy("trip_id").agg(*ends, F.sum(F.when(F.col("degenerate"), 1).otherwise(F.when(F.col("seq") == 1, 2).otherwise(1))).cast("long").alias("n_points"))
+    ends = {f"b_{a}min": F.min(F.least(f"{a}0", f"{a}1")) for a in axes} | {f"b_{a}max": F.max(F.greatest(f"{a}0", f"{a}1")) for a in axes}
+    return ends | {"n_points": F.sum(F.when(F.col("degenerate"), 1).otherwise(F.when(F.col("seq") == 1, 2).otherwise(1)))}
+
+
+def with_boxes(units: DataFrame) -> DataFrame:
+    """units with the columns of trip_boxes. Units that are dealt by trip already, as to_units leaves them, are not dealt anew."""
+    trip = Window.partitionBy("trip_id")
+    return units.withColumns({n: c.over(trip) for n, c in _boxes(units).items()})
 
 
 def packed(units: DataFrame) -> DataFrame:
