@@ -1,6 +1,7 @@
 """Layouts read their units' source once; small tables start no Python workers."""
 
 import random
+import re
 
 import pytest
 from conftest import units_of
@@ -8,6 +9,8 @@ from pyspark.sql import functions as F
 
 from trajengine import storage
 from trajengine.frames import local_frame
+from trajengine.partition.cutter import cut_units
+from trajengine.partition.tiling import leaves
 from trajengine.query.executors import join
 from trajengine.temporal.units import trip_boxes, with_boxes
 
@@ -19,7 +22,7 @@ def walks():
     return out | {99: [(5, 400, 400)]}
 
 
-@pytest.mark.parametrize("method", ["hierarchical"])
+@pytest.mark.parametrize("method", ["hierarchical", "tiling"])
 def test_a_layout_reads_the_source_of_its_units_once(spark, walks, tmp_path, method, monkeypatch):
     times, seen, place = spark.sparkContext.accumulator(0), [], storage.partitioned
 
@@ -60,3 +63,25 @@ def test_octagon_leaves_out_corners_of_the_box_only(spark):
     units = spark.createDataFrame(cases, "i int, x0 double, y0 double, x1 double, y1 double, want boolean")
     beside = units.select("*", *(F.lit(v).alias(n) for n, v in (("xmin", -100.0), ("xmax", 100.0), ("ymin", -100.0), ("ymax", 100.0))), *(c.alias(n) for n, c in join._diagonals(ring).items()))
     assert [r.i for r in beside.where(join._near_diagonally() != F.col("want")).collect()] == []
+
+
+def test_only_units_across_a_face_make_lists_of_cuts(spark):
+    trips = {1: [(0, 0, 0), (10, 1, 1)], 2: [(0, 4, 0), (10, 4, 8)], 3: [(0, 8, 8), (10, 0, 0)], 4: [(0, 3, 4), (10, 4, 3)], 5: [(5, 4, 4)], 6: [(0, 4, 4), (10, 8, 4)], 7: [(0, 7, 7), (10, 8, 8)]}
+    units = units_of(spark, trips)
+    catalog = leaves(("x", "y"), {"x": (0.0, 8.0), "y": (0.0, 8.0)}, {(0, 0): 9, (1, 0): 5, (1, 3): 4}, 4, 2)
+    pieces = cut_units(units, catalog)
+    want = set()
+    for r in units.collect():
+        cuts = {0.0, 1.0}
+        side = lambda v: int(v >= 4)
+        ends = {"x": (r.x0, r.x1), "y": (r.y0, r.y1)}
+        cuts |= {(4 - a) / (b - a) for a, b in ends.values() if a != b and 0 < (4 - a) / (b - a) < 1}
+        steps = []
+        for p, q in zip(sorted(cuts), sorted(cuts)[1:], strict=False):
+            # Only the lower left quarter is split again, at 2.
+            low = not any(side(a + (p + q) / 2 * (b - a)) for a, b in ends.values())
+            steps.append(sorted({p, q} | {(2 - a) / (b - a) for a, b in ends.values() if low and a != b and p < (2 - a) / (b - a) < q}))
+        want |= {(r.trip_id, r.seq, p, q) for s in steps for p, q in zip(s, s[1:], strict=False)}
+    assert {(r.trip_id, r.seq, r.u0, r.u1) for r in pieces.collect()} == want and len(want) > 9
+    plan = pieces._jdf.queryExecution().optimizedPlan().toString()
+    assert len(re.findall(r"THEN array_distinct\(array_sort\(", plan)) == plan.count("array_distinct(array_sort(") > 0

@@ -13,6 +13,7 @@ from functools import reduce
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from trajengine.frames import local_frame
 from trajengine.partition.tiling import TileCatalog
 
 
@@ -31,14 +32,15 @@ def cut_units(units: DataFrame, catalog: TileCatalog) -> DataFrame:
         split = [(c,) for lv, c in catalog.inner if lv == level]
         if not split:
             break
-        inner = F.broadcast(spark.createDataFrame(split, "split_code long"))
+        inner = F.broadcast(local_frame(spark, split, "split_code long"))
         mid = {a: F.lit(catalog.extent[a][0]) + (2 * F.col(f"c_{a}") + 1) * ((catalog.extent[a][1] - catalog.extent[a][0]) / (1 << level + 1)) for a in axes}
         cuts = [F.try_divide((mid[a] - F.col(f"{a}0")).cast("double"), (F.col(f"{a}1") - F.col(f"{a}0")).cast("double")) for a in axes]
         now = now.join(inner, (F.col("level") == level) & (F.col("code") == F.col("split_code")), "left")
         deeper = F.col("split_code").isNotNull()
         inside = F.filter(F.array(*cuts), lambda u: u.isNotNull() & (u > F.col("u0")) & (u < F.col("u1")))
-        bounds = F.array_distinct(F.array_sort(F.concat(F.array("u0"), F.when(deeper, inside).otherwise(F.array().cast("array<double>")), F.array("u1"))))
-        now = now.withColumn("__b", bounds)
+        # A unit with both ends on one side of each face has no cut here, and so makes no list of them.
+        crosses = reduce(lambda p, q: p | q, ((F.col(f"{a}0") >= mid[a]) != (F.col(f"{a}1") >= mid[a]) for a in axes))
+        now = now.withColumn("__b", F.when(deeper & crosses, F.array_distinct(F.array_sort(F.concat(F.array("u0"), inside, F.array("u1"))))))
         # A degenerate unit, or a stretch without length, is one piece by itself.
         steps = F.when(F.size("__b") > 1, F.transform(F.sequence(F.lit(1), F.size("__b") - 1), lambda i: F.struct(F.element_at("__b", i).alias("a"), F.element_at("__b", i + 1).alias("b")))).otherwise(F.array(F.struct(F.col("u0").alias("a"), F.col("u1").alias("b"))))
         now = now.withColumn("__p", F.explode(steps))
@@ -51,7 +53,7 @@ def cut_units(units: DataFrame, catalog: TileCatalog) -> DataFrame:
             F.when(deeper, level + 1).otherwise(F.col("level")).alias("level"),
             *(F.when(deeper, 2 * F.col(f"c_{a}") + bits[a]).otherwise(F.col(f"c_{a}")).alias(f"c_{a}") for a in axes),
         )
-    tiles = spark.createDataFrame([(t.level, t.code, t.part) for t in catalog.tiles], "level int, code long, part_id int")
+    tiles = local_frame(spark, [(t.level, t.code, t.part) for t in catalog.tiles], "level int, code long, part_id int")
     return now.join(F.broadcast(tiles), ["level", "code"]).select(*units.columns, "u0", "u1", F.col("code").alias("tile_code"), F.col("level").alias("tile_level"), "part_id")
 
 

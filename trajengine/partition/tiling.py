@@ -12,6 +12,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from trajengine.frames import local_frame
 from trajengine.partition import zorder
 from trajengine.schema import axes_of
 
@@ -99,7 +100,7 @@ def build_tiles(points: DataFrame, m: int, capacity: float | None = None, dims:
         code = zorder.encode(bottom, *(cell_of(a, extent[a], bottom) for a in axes))
         placed = points.select("trip_id", code.alias("code"))
         if top:
-            up = points.sparkSession.createDataFrame([(c,) for _, c in heavy], "up long")
+            up = local_frame(points.sparkSession, [(c,) for _, c in heavy], "up long")
             placed = placed.join(F.broadcast(up), F.shiftright("code", d * (bottom - top)) == F.col("up"), "left_semi")
         for level in range(top + 1, bottom + 1) if capacity_unit == "segments" else (bottom,):
             at = F.shiftright("code", d * (bottom - level)).alias("cell")
