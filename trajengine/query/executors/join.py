@@ -9,10 +9,13 @@ from pyspark.sql import functions as F
 
 from trajengine.geometry import predicates as G
 from trajengine.query.designator import designate_by_reference
+from trajengine.query.executors.pairs import finder
 from trajengine.storage import TripTable, shared_root
 
 #: Rows of a reference table that are broadcast; larger ones are joined by grid cells.
 BROADCAST_ROWS = 50_000
+#: Of trips that meet trips: ids of a class, units of a block of one cell, units of a task.
+CLASS_IDS, BLOCK_UNITS, TASK_UNITS = 256, 30_000, 50_000
 
 
 def _once(table: TripTable, rows: DataFrame) -> DataFrame:
@@ -105,44 +108,59 @@ def trips_in_periods(table: TripTable, periods: DataFrame) -> DataFrame:
 def trip_trip_join(units: DataFrame, distance: float, cell: float, bucket: int) -> DataFrame:
     """(a, b): pairs of trips, a < b, that are ever within a distance of each other.
 
-    Trips with the same units are one class: its lowest id is joined for all of them, and pairs of classes are expanded last.
-    Units are dealt to cells of space and time, grown by the distance on one side, and meet by equality of cells; cells
-    are centred on multiples of their width.
+    Trips with the same units are one class, or some where they are many: its lowest id is joined for all of them.
+    Units are dealt to cells of space and time, grown by the distance on one side; a cell is as long as nearly all trips,
+    in whole buckets, and centred on multiples of its width. Python workers give each pair of a cell once, so pairs are
+    neither shuffled nor grouped, unless both trips are in several cells: those are found apart and made distinct.
     """
     spark, fields = units.sparkSession, ["t0", "x0", "y0", "t1", "x1", "y1"]
     path = f"{shared_root(spark)}/trajengine/classes-{uuid.uuid4().hex}"
-    paths = units.where("t1 > t0").groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct(*fields))).alias("path"))
-    found = paths.groupBy("path").agg(F.array_sort(F.collect_list("trip_id")).alias("ids")).select(F.col("ids")[0].alias("trip_id"), "ids", "path")
+    ends = {f"{m}{a}": getattr(F, m)(getattr(F, g)(f"{a}0", f"{a}1")) for a in "xyt" for m, g in (("min", "least"), ("max", "greatest"))}
+    paths = units.where("t1 > t0").groupBy("trip_id").agg(F.array_sort(F.collect_list(F.struct(*fields))).alias("path"), *(c.alias(n) for n, c in ends.items()))
+    same = paths.groupBy("path").agg(F.array_sort(F.collect_list("trip_id")).alias("ids"), *(F.first(n).alias(n) for n in ends))
+    some = F.transform(F.sequence(F.lit(0), F.floor((F.size("ids") - 1) / CLASS_IDS).cast("int")), lambda k: F.slice("ids", k * CLASS_IDS + 1, CLASS_IDS))
+    found = same.withColumn("ids", F.explode(some)).select(F.col("ids")[0].alias("trip_id"), "ids", "path", *ends)
     found.write.parquet(path)
     classes = spark.read.schema(found.schema).parquet(path)
-    real = classes.select("trip_id", F.inline("path"))
-
-    def dealt(grow: float, name: str) -> DataFrame:
-        out, ends = real, {"x": (cell, grow, 0.5), "y": (cell, grow, 0.5), "t": (bucket, 0, 0)}
-        for a, (w, g, half) in ends.items():
-            low, high = F.floor((F.least(f"{a}0", f"{a}1") - g) / w + half), F.floor((F.greatest(f"{a}0", f"{a}1") + g) / w + half)
-            out = out.withColumn(f"l{a}", low).withColumn(f"k{a}", F.explode(F.sequence(low, high)))
-        return out.select("kx", "ky", "kt", *(F.col(c).alias(f"{name}_{c}") for c in ("lx", "ly", "lt", *real.columns)))
-
-    pairs = dealt(0.0, "a").join(dealt(distance, "b"), ["kx", "ky", "kt"])
-    # Of the cells that both cover, the lowest one keeps the pair.
-    for a in "xyt":
-        pairs = pairs.where(F.col(f"k{a}") == F.greatest(f"a_l{a}", f"b_l{a}"))
-    pairs = pairs.where("a_trip_id < b_trip_id and a_t0 <= b_t1 and b_t0 <= a_t1")
-    lo, hi = F.greatest("a_t0", "b_t0").cast("double"), F.least("a_t1", "b_t1").cast("double")
-
-    def at(s: str, axis: str, t) -> Column:
-        p, q = F.col(f"{s}_{axis}0"), F.col(f"{s}_{axis}1")
-        return p + (q - p) * ((t - F.col(f"{s}_t0")) / (F.col(f"{s}_t1") - F.col(f"{s}_t0")))
-
-    p = {a: at("a", a, lo) - at("b", a, lo) for a in "xy"}
-    d = {a: at("a", a, hi) - at("b", a, hi) - p[a] for a in "xy"}
-    s = F.greatest(F.lit(0.0), F.least(F.lit(1.0), F.coalesce(F.try_divide(-(p["x"] * d["x"] + p["y"] * d["y"]), d["x"] * d["x"] + d["y"] * d["y"]), F.lit(0.0))))
-    near = (p["x"] + s * d["x"]) * (p["x"] + s * d["x"]) + (p["y"] + s * d["y"]) * (p["y"] + s * d["y"])
-    # An aggregate, not a filter: it evaluates what the terms share once; in a filter they make code too long to be compiled.
-    least = pairs.groupBy(F.col("a_trip_id").alias("a"), F.col("b_trip_id").alias("b")).agg(F.min(near).alias("d2"))
-    met = least.where(F.col("d2") <= distance * distance).select("a", "b")
-    ids = lambda of, name: classes.select(F.col("trip_id").alias(of), F.col("ids").alias(name))
-    across = met.join(ids("a", "as"), "a").join(ids("b", "bs"), "b").select(F.explode("as").alias("p"), "bs").select("p", F.explode("bs").alias("q"))
-    within = classes.where(F.size("ids") > 1).select(F.explode("ids").alias("p"), "ids").select("p", F.explode("ids").alias("q")).where("p < q")
-    return across.select(F.least("p", "q").alias("a"), F.greatest("p", "q").alias("b")).unionAll(within.select(F.col("p").alias("a"), F.col("q").alias("b")))
+    begin, usual, total = classes.agg(F.min("mint"), F.percentile_approx(F.col("maxt") - F.col("mint"), 0.99), F.sum(F.size("path"))).first()
+    origin, width = (begin or 0) // bucket * bucket, bucket * -(-(usual or 1) // bucket)
+    parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-(total or 0) // TASK_UNITS))
+    # A trifle more than the distance, for rounded places.
+    reach = distance * (1 + 1e-6)
+
+    def at(axis: str, end: Column) -> Column:
+        return F.floor((end - origin) / width) if axis == "t" else F.floor(end / cell + 0.5)
+
+    def cells(axis: str, low: Column, high: Column, grow: float) -> tuple[Column, Column]:
+        return (at(axis, low), at(axis, high)) if axis == "t" else (at(axis, low - grow), at(axis, high + grow))
+
+    def wide(grow: float) -> Column:
+        spans = [cells(a, F.col(f"min{a}"), F.col(f"max{a}"), grow) for a in "xyt"]
+        return F.array_max(F.array(*(high - low for low, high in spans))) > 0
+
+    def dealt(rows: DataFrame) -> DataFrame:
+        out, home = rows.select("trip_id", "ids", wide(0.0).alias("wide_a"), wide(reach).alias("wide_b"), F.inline("path")), F.lit(True)
+        for a in "xyt":
+            low, high = F.least(f"{a}0", f"{a}1"), F.greatest(f"{a}0", f"{a}1")
+            out = out.withColumn(f"k{a}", F.explode(F.sequence(*cells(a, low, high, reach))))
+            home = home & F.col(f"k{a}").between(*cells(a, low, high, 0.0))
+        return out.withColumn("as_a", home)
+
+    def near(rows: DataFrame, several: bool) -> DataFrame:
+        # The units of a crowded cell are dealt to blocks; each block meets each.
+        crowded = rows.groupBy("kx", "ky", "kt").count().where(F.col("count") > BLOCK_UNITS).withColumn("blocks", F.ceil(F.col("count") / BLOCK_UNITS)).drop("count")
+        out = rows.join(F.broadcast(crowded), ["kx", "ky", "kt"], "left").withColumn("blocks", F.coalesce("blocks", F.lit(1)))
+        out = out.withColumn("own", F.pmod(F.xxhash64("trip_id"), F.col("blocks"))).withColumn("e", F.explode(F.sequence(F.lit(0).cast("long"), 2 * F.col("blocks") - 2)))
+        other = F.col("e") - F.col("blocks")
+        first = F.col("e") < F.col("blocks")
+        out = out.withColumns({
+            "ka": F.when(first, F.col("own")).otherwise(other + F.when(other >= F.col("own"), 1).otherwise(0)), "kb": F.when(first, F.col("e")).otherwise(F.col("own")),
+            "as_a": F.col("as_a") & first, "as_b": ~first | (F.col("e") == F.col("own")),
+        }).where("as_a or as_b").drop("own", "e", "blocks")
+        keys = ["kx", "ky", "kt", "ka", "kb"]
+        return out.repartition(parts, *keys).sortWithinPartitions(*keys, "trip_id", "t0").mapInArrow(finder(distance, several), "a long, b long")
+
+    rows = dealt(classes)
+    once, often = near(rows, False), near(rows.where("wide_b"), True).distinct()
+    within = classes.where(F.size("ids") > 1).select(F.explode("ids").alias("a"), "ids").select("a", F.explode("ids").alias("b")).where("a < b")
+    return once.unionAll(often).unionAll(within)
