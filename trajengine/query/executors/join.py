@@ -123,6 +123,8 @@ def trip_trip_join(units: DataFrame, distance: float, cell: float, bucket: int)
     found.write.parquet(path)
     classes = spark.read.schema(found.schema).parquet(path)
     begin, usual, total = classes.agg(F.min("mint"), F.percentile_approx(F.col("maxt") - F.col("mint"), 0.99), F.sum(F.size("path"))).first()
+    # What was shuffled until here goes only when the driver collects its garbage.
+    spark._jvm.System.gc()
     origin, width = (begin or 0) // bucket * bucket, bucket * -(-(usual or 1) // bucket)
     parts = max(int(spark.conf.get("spark.sql.shuffle.partitions")), -(-(total or 0) // TASK_UNITS))
     # A trifle more than the distance, for rounded places.

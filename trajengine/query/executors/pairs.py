@@ -125,7 +125,7 @@ class Cell:
                 for a in "xy":
                     close &= (self.low[a][k, i] - reach)[:, None] <= self.high[a][k, j][None, :]
                     close &= (self.high[a][k, i] + reach)[:, None] >= self.low[a][k, j][None, :]
-                p, q = np.nonzero(close)
+                p, q = np.divmod(np.flatnonzero(close), len(j))
                 if not len(p):
                     continue
                 n, m = (self.u1[k, w] - self.u0[k, w] for w in (i[p], j[q]))
